@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from stx.llm import linededup, mixing, ringshard, simhash
+from stx.llm import annsearch, linededup, maxscore, mixing, ringshard, simhash, toxicity
 from stx.llm.common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -17,6 +17,10 @@ def op1_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.plan(table(spark, sf_dir, "documents"))
 
 
+def op2_projection_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return annsearch.nearest(table(spark, sf_dir, "embeddings"), F.col("id") % 20 == 0)
+
+
 def op3_ring_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ringshard.shard_documents(table(spark, sf_dir, "documents"))
 
@@ -26,14 +30,22 @@ def op4_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "source", "text", "dropped_lines")
 
 
+def op5_maxscore(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return maxscore.top_scores(table(spark, sf_dir, "embeddings"), F.col("id") % 50 == 0)
+
+
 def op7_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = simhash.near_duplicates(table(spark, sf_dir, "documents"))
     return out.select("doc_id", simhash.hex16().alias("fingerprint"), F.col("component_id"))
 
 
+def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.score_documents(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op1_mix_sources, op3_ring_shards, op4_line_dedup, op7_simhash)}
+    return {f.__name__: f for f in (op1_mix_sources, op2_projection_neighbours, op3_ring_shards, op4_line_dedup, op5_maxscore, op7_simhash, op9_toxicity)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_mix_sources": mixing.SQL, "op4_line_dedup": linededup.SQL}
+    return {"op1_mix_sources": mixing.SQL, "op4_line_dedup": linededup.SQL, "op5_maxscore": maxscore.SQL}
