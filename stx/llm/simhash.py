@@ -28,7 +28,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from stx.llm.common import cut
+from stx.llm.common import cut, join_small
 from stx.llm.components import components
 
 WORDS, BITS, SEED = 3, 3, 42
@@ -59,15 +59,15 @@ def signed(x: int) -> int:
 
 
 def with_fingerprints(docs: DataFrame, key: str = "doc_id", text: str = "text", words: int = WORDS) -> DataFrame:
-    """(doc_id, fp): the key and its fingerprint as a signed long, one pass over whole texts."""
+    """(doc_id, mark, fp): the key, a hash of the text, and the fingerprint as a signed long, in one pass over whole texts."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            fps = [signed(fingerprint(t.as_py(), words)) for t in b.column(1)]
-            yield pa.record_batch([b.column(0), pa.array(fps, pa.int64())], names=["doc_id", "fp"])
+            fps = [signed(fingerprint(t.as_py(), words)) for t in b.column(2)]
+            yield pa.record_batch([b.column(0), b.column(1), pa.array(fps, pa.int64())], names=["doc_id", "mark", "fp"])
 
     kind = dict(docs.dtypes)[key]
-    return docs.select(F.col(key), F.col(text)).mapInArrow(run, f"doc_id {kind}, fp long")
+    return docs.select(F.col(key), F.xxhash64(text), F.col(text)).mapInArrow(run, f"doc_id {kind}, mark long, fp long")
 
 
 def keys(fps: DataFrame) -> DataFrame:
@@ -259,14 +259,36 @@ def links(fps: DataFrame) -> DataFrame:
 
 
 def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", words: int = WORDS) -> DataFrame:
-    """(doc_id, fp, component_id): component_id is the smallest key that links lead to."""
+    """(doc_id, mark, fp, component_id, root): component_id is the smallest key that links lead to, root its smallest fingerprint."""
     marked = cut(with_fingerprints(docs, key, text, words))
     fps = cut(marked.groupBy("fp").agg(F.min("doc_id").alias("least")))
     linked_fps = components(links(fps.select("fp")))
     rooted = cut(fps.join(linked_fps, fps["fp"] == linked_fps["node"], "left").select("fp", "least", F.coalesce("root", "fp").alias("root")))
     least = cut(rooted.groupBy(F.col("root").alias("r")).agg(F.min("least").alias("component_id")))
-    placed = cut(rooted.join(least, rooted["root"] == least["r"]).select(F.col("fp").alias("f"), "component_id"))
-    return marked.join(placed, marked["fp"] == placed["f"]).select("doc_id", "fp", "component_id")
+    placed = cut(rooted.join(least, rooted["root"] == least["r"]).select(F.col("fp").alias("f"), "component_id", "root"))
+    return marked.join(placed, marked["fp"] == placed["f"]).select("doc_id", "mark", "fp", "component_id", "root")
+
+
+def drop_near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", words: int = WORDS) -> DataFrame:
+    """The documents with one of each group: the one of the smallest key; of its repeated rows, one.
+
+    Only the keys of what goes meet the documents again, as a size-checked table; texts are not
+    shuffled while that can be broadcast.
+    """
+    found = cut(near_duplicates(docs, key, text, words))
+    stays = F.col("doc_id").eqNullSafe(F.col("component_id"))
+    gone = found.where(~stays).select("doc_id", "mark", F.lit(1).alias("fate"))
+    first = found.where(stays).groupBy("doc_id", "root").agg(F.min("mark").alias("first"), F.count(F.lit(1)).alias("n"))
+    several = first.where("n > 1").select(F.col("doc_id").alias("i"), F.col("root").alias("r"), "first")
+    again = found.where(stays).join(several, F.col("doc_id").eqNullSafe(F.col("i")) & (F.col("root") == F.col("r")))
+    again = again.select("doc_id", "mark", F.when(F.col("mark") == F.col("first"), 2).otherwise(1).alias("fate"))
+    fates = cut(gone.union(again).groupBy("doc_id", "mark").agg(F.max("fate").alias("__fate")))
+    named = docs.withColumns({"__id": F.col(key), "__mark": F.xxhash64(text)})
+    out = join_small(named, fates.withColumnsRenamed({"doc_id": "__id", "mark": "__mark"}), ["__id", "__mark"])
+    kept = out.where("__fate IS NULL").select(*docs.columns)
+    if fates.where("__fate = 2").isEmpty():
+        return kept
+    return kept.union(out.where("__fate = 2").dropDuplicates(["__id", "__mark"]).select(*docs.columns))
 
 
 def hex16(fp: str = "fp"):
