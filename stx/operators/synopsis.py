@@ -56,8 +56,8 @@ def mixers(key: Column, seed: int, first: int, count: int) -> Column:
 
     def rounds(xs: Column) -> Column:
         xs = F.transform(xs, lambda a: a.bitwiseAND(m))
-        for shift, times in ((16, 0x21F0AAAD), (15, 0x735A2D97)):
-            xs = F.transform(xs, lambda a, n=shift, k=times: (a.bitwiseXOR(F.shiftright(a, n)) * F.lit(k)).bitwiseAND(m))
+        xs = F.transform(xs, lambda a: (a.bitwiseXOR(F.shiftright(a, 16)) * F.lit(0x21F0AAAD)).bitwiseAND(m))
+        xs = F.transform(xs, lambda a: (a.bitwiseXOR(F.shiftright(a, 15)) * F.lit(0x735A2D97)).bitwiseAND(m))
         return F.transform(xs, lambda a: a.bitwiseXOR(F.shiftright(a, 15)))
 
     base = F.transform(F.sequence(F.lit(first), F.lit(first + count - 1)), lambda s: start + s * F.lit(104729))
