@@ -29,11 +29,12 @@ VNODES, CELLS = 128, 16
 
 def ring(shards: int, vnodes: int = VNODES) -> tuple[int, dict[int, int]]:
     """Number of slots, and the shard of each slot that holds a virtual node."""
-    slots = 1 << (4 * shards * vnodes - 1).bit_length()
+    bits = (4 * shards * vnodes - 1).bit_length()
+    slots = 1 << bits
     owner: dict[int, int] = {}
     for s in range(shards):
         for v in range(vnodes):
-            at = int.from_bytes(hashlib.blake2b(f"{s}/{v}".encode(), digest_size=8).digest(), "big") % slots
+            at = int.from_bytes(hashlib.blake2b(f"{s}/{v}".encode(), digest_size=8).digest(), "big") >> (64 - bits)  # high bits: a finer ring keeps the places
             while at in owner:
                 at = (at + 1) % slots
             owner[at] = s
@@ -80,7 +81,7 @@ def assign(df: DataFrame, key: str, shards: int, *, slack: float = 0.0, vnodes:
     slots, owner = ring(shards, vnodes)
     h = F.xxhash64(F.lit("ring"), F.col(key))
     cell = F.pmod(F.xxhash64(F.lit("cell"), *cols), F.lit(CELLS)).cast("int")
-    rows = df.groupBy(*cols).agg(F.count(F.lit(1)).alias("__n")).withColumns({"__h": h, "__unit": F.pmod(h, F.lit(slots)).cast("int"), "__cell": cell})
+    rows = df.groupBy(*cols).agg(F.count(F.lit(1)).alias("__n")).withColumns({"__h": h, "__unit": F.shiftrightunsigned(h, 64 - slots.bit_length() + 1).cast("int"), "__cell": cell})
     rows = cut(rows)
     cells = cut(rows.groupBy("__unit", "__cell").agg(F.sum("__n").alias("__m")))
     counts = {r[0]: r[1] for r in cells.groupBy("__unit").agg(F.sum("__m")).collect()}  # at most `slots` rows
