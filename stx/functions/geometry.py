@@ -438,7 +438,15 @@ def covers(a: Geom, b: Geom) -> bool:
 
 
 def interiors_meet(a: Geom, b: Geom) -> bool:
-    return bool(boxes_meet(a, b) and ((interior_points(s, a) & interior_points(s, b)).any() if len(s := np.concatenate((samples(a, b), samples(b, a), meeting(a, b)))) else False))
+    """A part of one within the open area of the other, or a point in both interiors."""
+    if not boxes_meet(a, b):
+        return False
+    p, q = samples(a, b), samples(b, a)
+    for pts, g in ((p, b), (q, a)):
+        if g.polys and len(pts) and (inside(pts, g.polys) & ~on_edges(pts, poly_edges(g))).any():
+            return True
+    both = np.concatenate((p, q, meeting(a, b)))
+    return bool(len(both) and (interior_points(both, a) & interior_points(both, b)).any())
 
 
 def meeting(a: Geom, b: Geom) -> Array:
