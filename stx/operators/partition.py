@@ -403,7 +403,7 @@ def refine_parts(df: DataFrame, coarse: Partitioner, each: int, min_ratio: float
     points = assign(df, coarse).select("pid", *[((F.col(a) + F.col(b)) / 2.0).alias(f"c{i}") for i, (a, b) in enumerate(axes)])
     d = len(axes)
 
-    def run(key, table: pa.Table) -> pa.Table:
+    def run(key, table):
         pts = np.stack([table.column(f"c{i}").to_numpy() for i in range(d)], axis=1)
         tree = Tree()
         build_rstar(tree, tree.add(), pts, np.ones(len(pts)), len(pts) / (each * (1 + min_ratio) / 2), min_ratio, {})

@@ -81,7 +81,7 @@ class Layout:
     def from_json(text: str) -> Layout:
         d = json.loads(text)
         parts = tuple(Part(**{k: tuple(v) if isinstance(v, list) else v for k, v in p.items()}) for p in d["parts"])
-        return Layout(d["kind"], tuple(d["dims"]), d["disjoint"], parts, d["partitioner"])
+        return Layout(d["kind"], tuple(d["dims"]), d["disjoint"], parts, {k: tuple(v) if isinstance(v, list) else v for k, v in d["partitioner"].items()})
 
 
 def box_columns(df: DataFrame) -> DataFrame:

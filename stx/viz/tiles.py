@@ -146,7 +146,7 @@ def render(df: DataFrame, wanted: DataFrame | None, zooms: int, box: Box, mercat
         px = px.join(wanted.select("z", "x", "y"), ["z", "x", "y"], "left_semi")
     px = px.groupBy("z", "x", "y", (F.col("gx") % size).alias("i"), (F.col("gy") % size).alias("j")).agg(F.count(F.lit(1)).alias("n"))
 
-    def run(key, t: pa.Table) -> pa.Table:
+    def run(key, t):
         canvas = np.zeros((size, size))
         canvas[t["j"].to_numpy(), t["i"].to_numpy()] = t["n"].to_numpy()
         return pa.table({"z": [key[0].as_py()], "x": [key[1].as_py()], "y": [key[2].as_py()], "png": [png(shade(canvas, style))]}, schema=pa.schema([("z", pa.int32()), ("x", pa.int32()), ("y", pa.int32()), ("png", pa.binary())]))
