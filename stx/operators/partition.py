@@ -437,6 +437,12 @@ def partition_spatially(df: DataFrame, p: Partitioner) -> DataFrame:
     return placed.withColumn("__h", curve(placed, inner, 8)).repartition(max(1, p.parts), "pid").sortWithinPartitions("pid", "__h").drop("__h")
 
 
+def local_index(df: DataFrame, p: Partitioner, row_group_bytes: int = 1 << 20):
+    """A writer of laid-out rows whose files hold many small row groups along a Hilbert curve: their
+    minima and maxima are the index that pushed comparisons read."""
+    return partition_spatially(df, p).write.option("parquet.block.size", row_group_bytes)
+
+
 # Quality
 
 

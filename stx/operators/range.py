@@ -16,6 +16,13 @@ def overlapping(layout: Layout, q: Box) -> list[int]:
     return [p.pid for p in layout.parts if all(a <= d and c <= b for a, b, c, d in zip(p.lo, p.hi, q.lo, q.hi))]
 
 
+def pruning(layout: Layout, q: Box) -> dict[str, float]:
+    """How much of a layout a query leaves unread: partitions, records and bytes."""
+    hit = set(overlapping(layout, q))
+    n, size = sum(p.n for p in layout.parts), sum(p.nbytes for p in layout.parts)
+    return {"parts": len(layout.parts), "read_parts": len(hit), "read_records": sum(p.n for p in layout.parts if p.pid in hit) / max(1, n), "read_bytes": sum(p.nbytes for p in layout.parts if p.pid in hit) / max(1, size)}
+
+
 def unreplicated(df: DataFrame, layout: Layout, q: Box) -> DataFrame:
     """Of a record's copies, the one whose cell holds the lower corner of record and query together."""
     if not layout.disjoint or "x0" not in df.columns:

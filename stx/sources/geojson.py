@@ -214,6 +214,26 @@ def row(d: dict) -> tuple:
     return (G.to_wkb(g), *box, g.npoints(), p)
 
 
+BOUNDS = {"x0": 1, "y0": 2, "x1": 3, "y1": 4}  # places of the box columns in a row
+
+
+def box_tests(filters) -> list:
+    """Comparisons of box columns with numbers, as tests on a row; everything else stays with Spark."""
+    import operator
+
+    kinds = {"LessThan": operator.lt, "LessThanOrEqual": operator.le, "GreaterThan": operator.gt, "GreaterThanOrEqual": operator.ge}
+    out = []
+    for f in filters:
+        test = kinds.get(type(f).__name__)
+        if test and len(f.attribute) == 1 and f.attribute[0] in BOUNDS and isinstance(f.value, (int, float)):
+            out.append((BOUNDS[f.attribute[0]], test, f.value))
+    return out
+
+
+def passes(r: tuple, tests: list) -> bool:
+    return all(r[i] is not None and test(r[i], v) for i, test, v in tests)
+
+
 class GeoJsonSource(DataSource):
     @classmethod
     def name(cls):
@@ -223,7 +243,7 @@ class GeoJsonSource(DataSource):
         return FEATURE
 
     def reader(self, schema):
-        return GeoJsonReader(self.options)
+        return PushedGeoJsonReader(self.options) if self.options.get("pushdown") == "true" else GeoJsonReader(self.options)
 
     def writer(self, schema, overwrite):
         return GeoJsonWriter(self.options, schema)
@@ -282,6 +302,22 @@ class GeoJsonReader(DataSourceReader):
             yield row(f)
 
 
+class PushedGeoJsonReader(GeoJsonReader):
+    """Drops rows outside a pushed box before they leave the task; the filters stay in the plan as well.
+
+    Spark takes a reader of this kind only where spark.sql.python.filterPushdown.enabled is set.
+    """
+
+    def pushFilters(self, filters):  # noqa: N802
+        filters = list(filters)
+        self.tests = box_tests(filters)
+        yield from filters
+
+    def read(self, part):
+        tests = getattr(self, "tests", [])
+        return (r for r in super().read(part) if passes(r, tests))
+
+
 class GeoJsonWriter(DataSourceWriter):
     """A valid document for each partition; files appear whole."""
 
@@ -364,6 +400,7 @@ def read_geojson(spark: SparkSession, path: str, *, split_bytes: int = 128 << 20
     else:
         spark.dataSource.register(GeoJsonSource)
         reader = spark.read.format("stx_geojson").option("path", path).option("split_bytes", split_bytes)
+        reader = reader.option("pushdown", spark.conf.get("spark.sql.python.filterPushdown.enabled", "false"))
         if mode in ("exact", "auto") and any(size > split_bytes for _, size in list_files(path, (".geojson", ".json"))):
             reader = reader.option("states", json.dumps(true_states(spark, path, split_bytes)))
         out = reader.load()
