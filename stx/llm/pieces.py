@@ -35,7 +35,7 @@ from pyspark.sql import functions as F
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 SPACE = "▁"
-CACHE_CHUNKS, CACHE_CHARS, BATCH_BYTES = 400_000, 48, 2_000_000
+CACHE_CHUNKS, CACHE_CHARS, BATCH_BYTES, SOLVE_CHUNKS = 300_000, 48, 1_000_000, 16_000
 Path = tuple[float, tuple[int, ...]]
 
 
@@ -174,7 +174,9 @@ class Lattices:
         covers, plain, other = self.model.covered.issuperset, [], []
         for c in chunks:
             (plain if len(c) <= CACHE_CHARS and covers(c) else other).append(c)
-        score, loss, count, flat = self.together(plain) if plain else (np.empty(0), np.empty(0), np.empty(0, np.int64), np.empty(0, np.int32))
+        none = (np.empty(0), np.empty(0), np.empty(0, np.int64), np.empty(0, np.int32))
+        parts = [none, *(self.together(plain[i : i + SOLVE_CHUNKS]) for i in range(0, len(plain), SOLVE_CHUNKS))]
+        score, loss, count, flat = (np.concatenate(x) for x in zip(*parts))
         apart = [solve(self.model, c, 2) for c in other]
         for c in (*plain, *other):
             self.index[c] = len(self.index)
