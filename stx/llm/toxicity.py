@@ -85,10 +85,12 @@ def stretches(toxic: list[bytes], ordinary: list[bytes]) -> list[bytes]:
         x = grams(b)
         if len(x) > 2 * MARGIN:
             mid = x[MARGIN:-MARGIN]
-            seen.append((mid, mid * np.uint64(0x9E3779B97F4A7C15) ^ x[: -2 * MARGIN] * np.uint64(0xC2B2AE3D27D4EB4F) ^ x[2 * MARGIN :]))
+            context = mid * np.uint64(0x9E3779B97F4A7C15) ^ x[: -2 * MARGIN] * np.uint64(0xC2B2AE3D27D4EB4F) ^ x[2 * MARGIN :] * np.uint64(0x165667B19E3779F9)
+            seen.append((mid, (context >> np.uint64(32)).astype(np.uint32)))
     if not seen:
         return []
     mid, context = (np.concatenate(c) for c in zip(*seen))
+    seen.clear()
     _, once = np.unique(context, return_index=True)
     known, times = np.unique(mid[once], return_counts=True)
     usual, total = np.zeros(len(known)), 1
