@@ -34,7 +34,7 @@ from pyspark.sql import types as T
 from stx.llm.common import cut
 
 TOXIC, ORDINARY, TRAIN_BYTES = 2000, 4000, 65_536
-WINDOW, STEP, LEVEL = 64, 48, 3
+WINDOW, STEP, LEVEL = 64, 48, 9
 BACKGROUND, DICTIONARY = 16_000, 2_048
 K, MARGIN, CONTEXTS, RATIO = 6, 5, 6, 10.0
 THRESHOLD = 0.7
