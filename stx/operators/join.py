@@ -98,7 +98,7 @@ def exact(predicate: str, distance: float = 0.0) -> Column:
     return F.arrow_udf(run, T.BooleanType())("l_geom", "r_geom")
 
 
-def split_pieces(df: DataFrame, threshold: int = 100) -> DataFrame:
+def split_pieces(df: DataFrame, threshold: int = 100, keep_whole: bool = True) -> DataFrame:
     """Each geometry as pieces of at most `threshold` vertices with their own boxes; the id stays."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -116,7 +116,8 @@ def split_pieces(df: DataFrame, threshold: int = 100) -> DataFrame:
                 columns[n] = pa.array(list(v), pa.float64())
             yield pa.RecordBatch.from_arrays(list(columns.values()), names=list(columns))
 
-    df = df.withColumn("__whole", F.col("geom"))
+    if keep_whole:
+        df = df.withColumn("__whole", F.col("geom"))
     at, names = df.columns.index("geom"), df.columns
     return df.mapInArrow(run, df.schema)
 
@@ -234,7 +235,7 @@ def replicated(layout: Layout | Partitioner, df: DataFrame) -> bool:
 
 
 def join_spatial(left: DataFrame, right: DataFrame, predicate: str = "intersects", *, strategy: str = "auto", layout_left: Layout | None = None, layout_right: Layout | None = None, refine: str = "auto", local: str = "column",
-                 dedup: str = "auto", distance: float = 0.0, grid: tuple[int, int] | None = None, threshold: int = 100, prefilter: bool = False, summaries: tuple[Summary, Summary] | None = None, box_only: bool | None = None) -> DataFrame:
+                 dedup: str = "auto", distance: float = 0.0, grid: tuple[int, int] | None = None, threshold: int = 100, prefilter: bool = False, summaries: tuple[Summary, Summary] | None = None, box_only: bool | None = None, keep_geom: bool = True) -> DataFrame:
     """Pairs of records: columns l_* and r_*.
 
     Both inputs have fid and a box (or x, y). A `geom` column on both sides brings the exact test;
@@ -258,7 +259,7 @@ def join_spatial(left: DataFrame, right: DataFrame, predicate: str = "intersects
     if not box_only:
         for side, wanted in enumerate(plan.quadsplit):
             if wanted and plan.strategy not in ("index", "repartition"):
-                a, b = (split_pieces(a, threshold), b) if side == 0 else (a, split_pieces(b, threshold))
+                a, b = (split_pieces(a, threshold, keep_geom), b) if side == 0 else (a, split_pieces(b, threshold, keep_geom))
                 pieces = True
     pairs = run_plan(plan, a, b, layout_left, layout_right, local, slack, prefilter, dedup)
     if not box_only:
@@ -363,6 +364,7 @@ def repartition_join(a: DataFrame, b: DataFrame, la: Layout | None, lb: Layout |
 
 def join_count(left: DataFrame, right: DataFrame, **options) -> DataFrame:
     """(l_fid, n): how many right records each left record meets (those that meet some)."""
+    options.setdefault("keep_geom", False)  # whole geometries would ride along with every pair
     return join_spatial(left, right, **options).groupBy("l_fid").agg(F.count(F.lit(1)).alias("n"))
 
 
