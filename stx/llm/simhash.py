@@ -270,12 +270,17 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", wo
 
 
 def drop_near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", words: int = WORDS) -> DataFrame:
-    """The documents with one of each group: the one of the smallest key; of its repeated rows, one.
+    """The documents with one of each group that fingerprints link."""
+    return keep_one(docs, near_duplicates(docs, key, text, words), key, text)
+
+
+def keep_one(docs: DataFrame, found: DataFrame, key: str, text: str) -> DataFrame:
+    """The documents with one of each group of (doc_id, mark, component_id, root): the one of the smallest key; of its repeated rows, one.
 
     Only the keys of what goes meet the documents again, as a size-checked table; texts are not
     shuffled while that can be broadcast.
     """
-    found = cut(near_duplicates(docs, key, text, words))
+    found = cut(found)
     stays = F.col("doc_id").eqNullSafe(F.col("component_id"))
     gone = found.where(~stays).select("doc_id", "mark", F.lit(1).alias("fate"))
     first = found.where(stays).groupBy("doc_id", "root").agg(F.min("mark").alias("first"), F.count(F.lit(1)).alias("n"))
