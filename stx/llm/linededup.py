@@ -2,6 +2,7 @@
 
 Documents are grouped by site. The share of a site's documents that hold a line decides: a line in
 more than `max_ratio` of them, and in `min_pages` at least, is boilerplate of that site and goes.
+The floor of two pages asks only that a line repeats, so the ratio decides at every size.
 Counting by site and line combines before the shuffle, so that a line in every document costs one
 row a task. What comes out is short: a site has at most (distinct lines a document) / max_ratio
 boilerplate lines, whatever its size.
@@ -19,7 +20,9 @@ from pyspark.sql import functions as F
 
 from stx.llm.common import cut, join_small
 
-MAX_RATIO, MIN_PAGES = 0.08, 10
+MAX_RATIO, MIN_PAGES = 0.08, 2
+#: The floor that SQL states; the query that is held against it keeps it.
+SQL_PAGES = 10
 
 
 def mark(line: Column) -> Column:

@@ -26,7 +26,7 @@ def op3_ring_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = linededup.drop_boilerplate(table(spark, sf_dir, "documents"), dropped="dropped_lines")
+    out = linededup.drop_boilerplate(table(spark, sf_dir, "documents"), min_pages=linededup.SQL_PAGES, dropped="dropped_lines")
     return out.select("doc_id", "source", "text", "dropped_lines")
 
 
