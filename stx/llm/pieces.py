@@ -296,13 +296,22 @@ def swapped(ids: np.ndarray, ahead: np.ndarray, options: list) -> list[int]:
     return out
 
 
+def id_lists(ids: list) -> pa.ListArray:
+    flat = np.concatenate([np.empty(0, np.int32), *(np.asarray(x, np.int32) for x in ids)])
+    return pa.ListArray.from_arrays(pa.array(np.cumsum([0, *map(len, ids)]), pa.int32()), pa.array(flat, pa.int32()))
+
+
 def decode(model: Model, ids: list[int]) -> str:
     whole = b"".join(map(model.surface.__getitem__, ids)).decode("utf-8", "surrogatepass").replace(SPACE, " ")
     return whole[1:] if whole.startswith(" ") else whole
 
 
 def encode_documents(docs: DataFrame, model: Model, n: int = 2, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """(doc_id, n_pieces, score, other_scores, ids, decodes) for every document, in one pass."""
+    """(doc_id, n_pieces, score, other_scores, ids, others, decodes) for every document, in one pass.
+
+    `ids` and `score` are the best segmentation; `others` holds score and ids of the next n - 1, best
+    first. `decodes` says that each of the n gives the text.
+    """
     kind = dict(docs.dtypes)[key]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -315,13 +324,14 @@ def encode_documents(docs: DataFrame, model: Model, n: int = 2, key: str = "doc_
                 lo = hi
                 texts = part.column(1).to_pylist()
                 ways = lattices.nbest(texts, n)
-                good = [decode(model, w[0].tolist()) == (t or "").replace(SPACE, " ") for t, w in zip(texts, ways)]
-                flat = pa.array(np.concatenate([w[0] for w in ways]).astype(np.int32))
-                ids = pa.ListArray.from_arrays(pa.array(np.cumsum([0, *(len(w[0]) for w in ways)]), pa.int32()), flat)
+                good = [all(decode(model, ids) == want for ids in (w[0].tolist(), *(i for _, i in w[2]))) for w, want in zip(ways, ((t or "").replace(SPACE, " ") for t in texts))]
+                more = [x for w in ways for x in w[2]]
+                pairs = pa.StructArray.from_arrays([pa.array([s for s, _ in more], pa.float64()), id_lists([i for _, i in more])], names=["score", "ids"])
+                others = pa.ListArray.from_arrays(pa.array(np.cumsum([0, *(len(w[2]) for w in ways)]), pa.int32()), pairs)
                 columns = [part.column(0), pa.array([len(w[0]) for w in ways], pa.int64()), pa.array([w[1] for w in ways], pa.float64())]
-                columns += [pa.array([[s for s, _ in w[2]] for w in ways], pa.list_(pa.float64())), ids, pa.array(good)]
+                columns += [pa.array([[s for s, _ in w[2]] for w in ways], pa.list_(pa.float64())), id_lists([w[0] for w in ways]), others, pa.array(good)]
                 yield pa.record_batch(columns, names=names)
 
-    schema = f"doc_id {kind}, n_pieces long, score double, other_scores array<double>, ids array<int>, decodes boolean"
+    schema = f"doc_id {kind}, n_pieces long, score double, other_scores array<double>, ids array<int>, others array<struct<score:double,ids:array<int>>>, decodes boolean"
     names = [c.split()[0] for c in schema.split(", ")]
     return docs.select(F.col(key), F.col(text)).mapInArrow(run, schema)
