@@ -11,11 +11,12 @@ from stx.fixtures import table, view
 def asof_join(left: DataFrame, right: DataFrame, by_left: str, by_right: str, t_left: str, t_right: str, value: str) -> DataFrame:
     """Each left row with the last right value at or before its time, by key: one union, one window.
 
-    Rows of a key sort by time, right before left at equal times; the window carries the last value.
+    Rows of a key sort by time, right before left at equal times; the window carries the last value,
+    the largest where right rows share a time.
     """
     a = left.select(F.col(by_left).alias("__k"), F.col(t_left).alias("__t"), F.lit(1).alias("__side"), F.struct(*left.columns).alias("__row"), F.lit(None).cast(dict(right.dtypes)[value]).alias("__v"))
     b = right.select(F.col(by_right).alias("__k"), F.col(t_right).alias("__t"), F.lit(0).alias("__side"), F.lit(None).cast(a.schema["__row"].dataType).alias("__row"), F.col(value).alias("__v"))
-    w = Window.partitionBy("__k").orderBy("__t", "__side").rowsBetween(Window.unboundedPreceding, 0)
+    w = Window.partitionBy("__k").orderBy("__t", "__side", "__v").rowsBetween(Window.unboundedPreceding, 0)
     both = a.unionByName(b).withColumn("__last", F.last(F.when(F.col("__side") == 0, F.struct("__v")), ignorenulls=True).over(w))
     return both.where("__side = 1").select("__row.*", F.col("__last.__v").alias(value))
 
@@ -34,6 +35,13 @@ def register(query) -> None:
         e = table(spark, sf, "events").select("user_id", "ts", "event_id")
         return asof_join(o, e, "k", "user_id", "at", "ts", "event_id").select(F.col("o_orderkey").alias("fid"), F.col("event_id").isNotNull().alias("has_event"))
 
+    @query("asof_last_event_all", "SELECT o_orderkey AS fid, e.event_id FROM orders o ASOF LEFT JOIN (SELECT user_id, ts, max(event_id) AS event_id FROM events GROUP BY 1, 2) e ON o.o_custkey % 100 = e.user_id AND o.o_orderdate + INTERVAL 10500 DAY >= e.ts")
+    def asof_last_event_all(spark, sf):
+        """Every order with the event itself."""
+        o = table(spark, sf, "orders").select("o_orderkey", (F.col("o_custkey") % 100).alias("k"), (F.col("o_orderdate") + F.expr("INTERVAL 10500 DAY")).alias("at"))
+        e = table(spark, sf, "events").select("user_id", "ts", "event_id")
+        return asof_join(o, e, "k", "user_id", "at", "ts", "event_id").select(F.col("o_orderkey").alias("fid"), "event_id")
+
     @query("trajectory_length", "SELECT o_custkey, round(sum(sqrt((bx - ax) * (bx - ax) + (b_y - ay) * (b_y - ay))), 6) AS length, count(*)::BIGINT AS segments FROM line_o GROUP BY 1", "line_o")
     def trajectory_length(spark, sf):
         v = view(spark, sf, "line_o")
