@@ -39,16 +39,26 @@ def summary(df, fid):
     return df.agg(F.count(F.lit(1)).alias("n"), F.sum(fid.cast("long")).alias("fids"), *[F.round(f(c), 6).alias(c) for c, f in (("x0", F.min), ("y0", F.min), ("x1", F.max), ("y1", F.max))])
 
 
-@query("geojson_roundtrip_count", f"SELECT {SUMMARY.format(**BOXED)} FROM box_p", "box_p")
-def geojson_roundtrip_count(spark, sf):
-    """Polygons with whole web pages among their properties, cut at arbitrary bytes."""
-    pages = table(spark, sf, "pages").select(F.col("page_id").alias("k"), F.substring("html", 1, 2000).alias("html"))
-    b = view(spark, sf, "box_p").withColumn("k", F.col("fid") % 50)
+def pages_and_back(spark, sf):
+    """Polygons with whole web pages among their properties, all pages in turn, written and cut at arbitrary bytes."""
+    pages = table(spark, sf, "pages").select(F.col("page_id").alias("k"), "html")
+    b = view(spark, sf, "box_p").withColumn("k", F.col("fid") % pages.count())
     df = b.join(pages, "k", "left").select("fid", st("ST_MakeBox", "x0", "y0", "x1", "y1").alias("geom"), "html")
     folder = scratch(spark, "geojson")
     geojson.write_geojson(df.coalesce(2), folder)
-    back = geojson.read_geojson(spark, folder, split_bytes=300_000, mode="exact")
-    return summary(back, F.col("properties")["fid"])
+    return geojson.read_geojson(spark, folder, split_bytes=300_000, mode="exact")
+
+
+@query("geojson_roundtrip_count", f"SELECT {SUMMARY.format(**BOXED)} FROM box_p", "box_p")
+def geojson_roundtrip_count(spark, sf):
+    return summary(pages_and_back(spark, sf), F.col("properties")["fid"])
+
+
+@query("geojson_roundtrip_pages", "SELECT p_partkey::BIGINT AS fid, length(html)::BIGINT AS n_chars, md5(html) AS digest FROM part LEFT JOIN pages ON page_id = p_partkey % (SELECT count(*) FROM pages)")
+def geojson_roundtrip_pages(spark, sf):
+    """The pages themselves after the round trip."""
+    html = F.col("properties")["html"]
+    return pages_and_back(spark, sf).select(F.col("properties")["fid"].cast("long").alias("fid"), F.char_length(html).cast("long").alias("n_chars"), F.md5(html).alias("digest"))
 
 
 LINES = {"x0": "least(ax, bx)", "y0": "least(ay, b_y)", "x1": "greatest(ax, bx)", "y1": "greatest(ay, b_y)"}
