@@ -45,7 +45,7 @@ def pages_and_back(spark, sf):
     b = view(spark, sf, "box_p").withColumn("k", F.col("fid") % pages.count())
     df = b.join(pages, "k", "left").select("fid", st("ST_MakeBox", "x0", "y0", "x1", "y1").alias("geom"), "html")
     folder = scratch(spark, "geojson")
-    geojson.write_geojson(df.coalesce(2), folder)
+    geojson.write_geojson(df.repartition(2), folder)
     return geojson.read_geojson(spark, folder, split_bytes=300_000, mode="exact")
 
 
