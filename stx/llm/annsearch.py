@@ -3,18 +3,20 @@
 Each block of rows is lifted by one coordinate that makes all its vectors equally long, so that the
 largest inner product becomes the smallest distance. A Gaussian (2-stable) projection to DIMS
 coordinates follows: the squared projected distance over the squared true distance has a chi-square
-law of DIMS degrees, whatever the data. A kd-tree indexes the projections. Its leaves come in order
-of projected distance from the query, their vectors are verified by the true measure, and a query
-stops once the next leaf lies so far that, by that law, a vector nearer than the k-th best so far
-would project inside with probability CONFIDENCE. Blocks are searched apart and their results merged.
+law of DIMS degrees, whatever the data. A kd-tree indexes the projections. Its leaves come one at a
+time in order of projected distance from the query; a leaf's points are verified by the true measure
+where they project within the bound, and a query stops once the next leaf lies so far that, by that
+law, a vector nearer than the k-th best so far would project inside with probability CONFIDENCE.
+Blocks are searched apart and their results merged. `verified` reports how many vectors were.
 
-Vectors are indexed all; nothing is sampled. Queries of a batch that wait for the same leaf are
-verified by one matrix product; the final scores are summed again in a fixed order, so that equal
-vectors get equal scores wherever they lie.
+Vectors are indexed all; nothing is sampled. The final scores are summed again in a fixed order, so
+that equal vectors get equal scores wherever they lie.
 
 Defined results: rows without an id and vectors that are null, zero or hold null or non-finite components take no part;
-vectors meet vectors of their own length alone; rows with the query's own id are no candidates;
-fewer candidates than k are all returned; equal scores go by smaller id; an empty table gives none.
+vectors meet vectors of their own length alone; rows with the query's own id are no candidates; a
+query row that is there n times is answered n times, and rows of one id with different vectors are
+different queries; a candidate row that is there n times takes n places; fewer candidates than k are
+all returned if found; equal scores go by smaller id; an empty table gives none.
 """
 
 from __future__ import annotations
@@ -22,12 +24,12 @@ from __future__ import annotations
 import math
 
 import numpy as np
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from stx.llm.blocks import best, meet, usable
+from stx.llm.blocks import best, meet, ranked, usable
 
-DIMS, LEAF, BATCH, CONFIDENCE, SEED = 8, 128, 256, 0.98, 5
+DIMS, LEAF, BATCH, CONFIDENCE, SEED = 16, 64, 512, 0.95, 5
 
 
 def chi_square(x: float, degrees: int) -> float:
@@ -71,69 +73,111 @@ def kd_leaves(points: np.ndarray, size: int = LEAF) -> tuple[np.ndarray, list[tu
     return order, runs, low, high
 
 
+class Block:
+    """The different vectors of a block, lifted, projected and indexed, with the ids of the rows that have each."""
+
+    def __init__(self, ids: np.ndarray, vectors: np.ndarray, dims: int, seed: int):
+        whole = np.ascontiguousarray(vectors, np.float64) + 0.0  # no negative zeros
+        _, first, member = np.unique(whole.view(np.dtype((np.void, 8 * whole.shape[1]))).ravel(), return_index=True, return_inverse=True)
+        x = whole[first]
+        squares = np.einsum("ij,ij->i", x, x)
+        self.top = squares.max()
+        lift = np.sqrt(np.maximum(self.top - squares, 0))
+        self.gauss = np.random.default_rng(seed).standard_normal((x.shape[1] + 1, dims))
+        points = x @ self.gauss[:-1] + lift[:, None] * self.gauss[-1]
+        order, self.runs, self.low, self.high = kd_leaves(points)
+        self.x, self.points = x[order], points[order]
+        place = np.empty(len(order), np.int64)
+        place[order] = np.arange(len(order))
+        member = place[member]
+        by = np.lexsort((ids, member))
+        self.ids, self.edge = ids[by], np.searchsorted(member[by], np.arange(len(x) + 1))
+        self.by_id = np.argsort(self.ids, kind="stable")
+        self.sorted_ids, self.vector_of = self.ids[self.by_id], member[by][self.by_id]
+        self.one_id = np.minimum.reduceat(self.ids, self.edge[:-1]) == np.maximum.reduceat(self.ids, self.edge[:-1])
+
+    def others(self, own: np.ndarray) -> np.ndarray:
+        """Which vectors a query may find: those that a row of another id has."""
+        out = np.ones((len(own), len(self.x)), bool)
+        lo, hi = np.searchsorted(self.sorted_ids, own), np.searchsorted(self.sorted_ids, own, side="right")
+        for i in np.flatnonzero(hi > lo).tolist():
+            mine = self.vector_of[lo[i] : hi[i]]
+            out[i, mine[self.one_id[mine]]] = False
+        return out
+
+
+def verify(block: Block, q: np.ndarray, own: np.ndarray, k: int, limit: float) -> tuple[np.ndarray, np.ndarray]:
+    """Products of queries with the vectors that were verified, -inf elsewhere, and each query's k-th best.
+
+    Leaves come in the order in which a descent by projected distance reaches them, one at a time for
+    each query; of a leaf only points within the bound are verified, and the bound is drawn again.
+    """
+    y = q @ block.gauss[:-1]
+    away = np.maximum(np.maximum(block.low[None] - y[:, None], y[:, None] - block.high[None]), 0)
+    near = np.einsum("ijk,ijk->ij", away, away)
+    turn = np.argsort(near, axis=1, kind="stable")
+    norm = np.einsum("ij,ij->i", q, q) + block.top
+    scores, allowed = np.full((len(q), len(block.x)), -np.inf), block.others(own)
+    top, bound, live = np.full((len(q), k), -np.inf), np.full(len(q), np.inf), np.arange(len(q))
+    for step in range(len(block.runs)):
+        leaf = turn[live, step]
+        live = live[on := near[live, leaf] <= limit * bound[live]]
+        if not len(live):
+            break
+        order = np.argsort(leaf[on], kind="stable")
+        live, leaf = live[order], leaf[on][order]
+        edges = np.flatnonzero(np.concatenate(([True], leaf[1:] != leaf[:-1], [True])))
+        fresh = np.full((len(live), LEAF), -np.inf)
+        for s, e in zip(edges[:-1].tolist(), edges[1:].tolist()):
+            a, b = block.runs[leaf[s]]
+            who = live[s:e]
+            gap = y[who, None] - block.points[None, a:b]
+            close = (np.einsum("ijk,ijk->ij", gap, gap) <= limit * bound[who, None]) & allowed[who, a:b]
+            i, j = np.nonzero(close)
+            product = np.einsum("ij,ij->i", q[who[i]], block.x[a + j])
+            fresh[s + i, j] = product
+            scores[who[i], a + j] = product
+        top[live] = np.partition(np.concatenate((top[live], fresh), axis=1), LEAF, axis=1)[:, LEAF:]
+        bound[live] = np.maximum(norm[live] - 2 * top[live].min(axis=1), 0)
+    return scores, top.min(axis=1)
+
+
 def searcher(k: int, dims: int = DIMS, confidence: float = CONFIDENCE, seed: int = SEED):
     limit = chi_square_quantile(confidence, dims)
 
     def search(ids, vectors, query_ids, queries):
-        x, q = vectors.astype(np.float64), queries.astype(np.float64)
-        squares = np.einsum("ij,ij->i", x, x)
-        top = squares.max()
-        lift = np.sqrt(np.maximum(top - squares, 0))
-        gauss = np.random.default_rng(seed).standard_normal((x.shape[1] + 1, dims))
-        order, runs, low, high = kd_leaves(x @ gauss[:-1] + lift[:, None] * gauss[-1])
-        x, ids = x[order], ids[order]
-        by_id = np.argsort(ids, kind="stable")
-        sorted_ids = ids[by_id]
-        out: list[list[np.ndarray]] = [[], [], []]
-        for at in range(0, len(q), BATCH):
-            part, own = q[at : at + BATCH], query_ids[at : at + BATCH]
-            y = part @ gauss[:-1]
-            away = np.maximum(np.maximum(low[None] - y[:, None], y[:, None] - high[None]), 0)
-            near = np.einsum("ijk,ijk->ij", away, away)
-            rank = np.argsort(np.argsort(near, axis=1, kind="stable"), axis=1)
-            nearest = np.sort(near, axis=1)
-            norm = np.einsum("ij,ij->i", part, part) + top
-            scores = np.full((len(part), len(x)), -np.inf)
-            first, last = np.searchsorted(sorted_ids, own), np.searchsorted(sorted_ids, own, side="right")
-            bound, begin, step = np.full(len(part), np.inf), 0, 4
-            kth = np.full(len(part), -np.inf)
-            while begin < len(runs):
-                due = (rank >= begin) & (rank < begin + step) & (near <= limit * bound[:, None])
-                for leaf in np.flatnonzero(due.any(axis=0)).tolist():
-                    a, b = runs[leaf]
-                    who = np.flatnonzero(due[:, leaf])
-                    scores[who, a:b] = part[who] @ x[a:b].T
-                for i in np.flatnonzero(last > first).tolist():
-                    scores[i, by_id[first[i] : last[i]]] = -np.inf
-                if len(x) > k:
-                    kth = np.partition(scores, len(x) - k, axis=1)[:, len(x) - k]
-                bound = np.maximum(norm - 2 * kth, 0)
-                begin, step = begin + step, step * 4
-                if begin < len(runs) and not (nearest[:, begin] <= limit * bound).any():
-                    break
-            slack = 1e-12 * (1 + np.sqrt(norm * top))
-            for i in range(len(part)):
-                found = np.flatnonzero((scores[i] >= kth[i] - slack[i]) & (scores[i] > -np.inf))
-                exact = (x[found] * part[i]).sum(axis=1)
-                took = best(ids[found], exact, k)
-                out[0].append(np.full(len(took), own[i]))
-                out[1].append(ids[found][took])
-                out[2].append(exact[took])
+        block = Block(ids, vectors, dims, seed)
+        out: list[list[np.ndarray]] = [[], [], [], []]
+        for at in range(0, len(queries), BATCH):
+            q, own = queries[at : at + BATCH].astype(np.float64), query_ids[at : at + BATCH]
+            scores, kth = verify(block, q, own, k, limit)
+            slack = 1e-12 * (1 + np.sqrt(np.einsum("ij,ij->i", q, q)) * np.sqrt(block.top))
+            for i in range(len(q)):
+                met = scores[i] > -np.inf
+                found = np.flatnonzero(met & (scores[i] >= kth[i] - slack[i]))
+                exact = (block.x[found] * q[i]).sum(axis=1)
+                rows, value = [], []
+                for v, s in zip(found.tolist(), exact.tolist()):
+                    mine = block.ids[block.edge[v] : block.edge[v + 1]]
+                    mine = mine[mine != own[i]][:k]  # in order of id: no more of one vector can be among the k
+                    rows.append(mine)
+                    value.append(np.full(len(mine), s))
+                rows, value = np.concatenate([*rows, ids[:0]]), np.concatenate([*value, exact[:0]])
+                took = best(rows, value, k)
+                out[0].append(np.full(len(took), at + i))
+                out[1].append(rows[took])
+                out[2].append(value[took])
+                out[3].append(np.where(np.arange(len(took)) == 0, int(met.sum()), 0))
         return [np.concatenate(c) for c in out]
 
     return search
 
 
-def ranked(found: DataFrame, k: int) -> DataFrame:
-    """The k best of each query over all blocks, with their rank."""
-    w = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
-    return found.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
-
-
 def nearest(vectors: DataFrame, is_query: Column, k: int = 20, id: str = "vec_id", vector: str = "embedding", **options) -> DataFrame:
-    """(query_id, rank, vec_id, score): for each query row the k rows found nearest.
+    """(query_id, rank, vec_id, score, verified): for each query row the k rows found nearest.
 
-    `is_query` is a condition on the column `id`.
+    `is_query` is a condition on the column `id`. `verified` is the number of different vectors whose
+    product the query computed, added up over the blocks.
     """
     kept = vectors.where(F.col(id).isNotNull() & usable(vector) & F.exists(vector, lambda x: x != 0)).select(F.col(id).cast("long").alias("id"), F.col(vector).cast("array<double>").alias("v"))
-    return ranked(meet(kept, is_query, searcher(k, **options), "query_id long, vec_id long, score double"), k)
+    return ranked(meet(kept, is_query, searcher(k, **options), "vec_id long, score double, seen long", k), k, verified="seen")

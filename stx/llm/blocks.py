@@ -12,10 +12,12 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-BASE_ROWS, QUERY_ROWS = 8192, 4096
+from stx.llm.common import cut, repeated
+
+BASE_ROWS, QUERY_ROWS, TASKS = 8192, 4096, 20_000
 
 
 def usable(vector: str):
@@ -23,20 +25,27 @@ def usable(vector: str):
     return F.col(vector).isNotNull() & F.forall(vector, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf")))
 
 
-def meet(rows: DataFrame, is_query, search: Callable, schema: str, base_rows: int = BASE_ROWS, query_rows: int = QUERY_ROWS) -> DataFrame:
-    """`search(ids, vectors, query_ids, query_vectors)` gives columns of `schema` for each block and chunk.
+def meet(rows: DataFrame, is_query, search: Callable, schema: str, k: int, base_rows: int = BASE_ROWS, query_rows: int = QUERY_ROWS) -> DataFrame:
+    """`search(ids, vectors, query_ids, query_vectors)` gives (places of queries, *columns) for each block and chunk.
 
-    `rows` holds (id, v); vectors meet vectors of their own length alone.
+    `rows` holds (id, v); vectors meet vectors of their own length alone. Rows equal in id and vector
+    fold first, so that no group of copies fills a block: as candidates they come back `k` times at
+    most, which is as often as a result can hold them, and as queries they are one, (query_id, mark,
+    check), that asks `times` times. `mark` and `check` are 128 bits of the vector, so that different
+    vectors of one id stay different queries. The result has these columns and those of `schema`.
     """
-    n = rows.count()
-    blocks = max(1, -(-n // base_rows))
-    chunks = max(1, -(-rows.where(is_query).count() // query_rows))
-    place = F.xxhash64("id", "v")
-    base = rows.select(F.pmod(place, F.lit(blocks)).alias("b"), F.explode(F.sequence(F.lit(0), F.lit(chunks - 1))).alias("c"), F.lit(0).alias("side"), "id", "v")
-    asked = rows.where(is_query).select(F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))).alias("b"), F.pmod(place, F.lit(chunks)).cast("int").alias("c"), F.lit(1).alias("side"), "id", "v")
+    marks = [F.xxhash64("v").alias("mark"), F.xxhash64(F.lit("check"), "v").alias("check")]
+    folded = cut(rows.groupBy("id", *marks).agg(F.first("v").alias("v"), F.count(F.lit(1)).alias("times")))
+    queries = folded.where(is_query)
+    n, asking = folded.agg(F.sum(F.least("times", F.lit(k))), F.count_if(is_query)).first()
+    blocks, chunks = max(1, -(-(n or 0) // base_rows)), max(1, -(-asking // query_rows))
+    again = folded.withColumn("own", F.explode(F.sequence(F.lit(1).cast("long"), F.least("times", F.lit(k)))))
+    base = again.select(F.pmod(F.xxhash64("id", "mark", "own"), F.lit(blocks)).cast("long").alias("b"), F.explode(F.sequence(F.lit(0), F.lit(chunks - 1))).alias("c"), F.lit(0).alias("side"), "id", "mark", "check", "times", "v")
+    asked = queries.select(F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))).alias("b"), F.pmod(F.xxhash64("id", "mark"), F.lit(chunks)).cast("int").alias("c"), F.lit(1).alias("side"), "id", "mark", "check", "times", "v")
     both = base.union(asked).withColumn("d", F.size("v"))
-    keys = ["b", "c", "d"]
-    dealt = both.repartition(*keys).sortWithinPartitions(*keys, "side").select(*keys, "side", "id", "v")
+    keys, tasks = ["b", "c", "d"], min(blocks * chunks, TASKS)
+    group = F.col("b") * chunks + F.col("c")  # a task a group up to TASKS, however few bytes a group has
+    dealt = both.repartitionById(tasks, F.pmod(group, F.lit(tasks)).cast("int")).sortWithinPartitions(*keys, "side").select(*keys, "side", "id", "mark", "check", "times", "v")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         now, held = None, []
@@ -55,18 +64,25 @@ def meet(rows: DataFrame, is_query, search: Callable, schema: str, base_rows: in
             yield from flush(held, now[2])
 
     def flush(held: list[pa.RecordBatch], d: int) -> Iterator[pa.RecordBatch]:
-        side = np.concatenate([x.column(3).to_numpy() for x in held])
-        ids = np.concatenate([x.column(4).to_numpy() for x in held])
-        flat = np.concatenate([x.column(5).flatten().to_numpy(zero_copy_only=False) for x in held])
+        side, ids, mark, check, times = (np.concatenate([x.column(i).to_numpy() for x in held]) for i in range(3, 8))
+        flat = np.concatenate([x.column(8).flatten().to_numpy(zero_copy_only=False) for x in held])
         v = flat.reshape(len(ids), d)
         asked, base = side == 1, side == 0
         if d and asked.any() and base.any():
-            columns = search(ids[base], v[base], ids[asked], v[asked])
-            if len(columns[0]):
-                yield pa.record_batch([pa.array(x) for x in columns], names=names)
+            who, *columns = search(ids[base], v[base], ids[asked], v[asked])
+            if len(who):
+                yield pa.record_batch([pa.array(x[asked][who]) for x in (ids, mark, check, times)] + [pa.array(x) for x in columns], names=names)
+
+    names = ["query_id", "mark", "check", "times", *(x.split()[0] for x in schema.split(", "))]
+    return dealt.mapInArrow(run, f"query_id long, mark long, check long, times long, {schema}")
+
 
-    names = [x.split()[0] for x in schema.split(",")]
-    return dealt.mapInArrow(run, schema)
+def ranked(found: DataFrame, k: int, **sums: str) -> DataFrame:
+    """The k best of each query over all blocks with their rank, once for each row that asks; `sums` adds up columns over a query."""
+    query = Window.partitionBy("query_id", "mark", "check")
+    out = found.withColumn("rank", F.row_number().over(query.orderBy(F.desc("score"), "vec_id")))
+    out = out.withColumns({name: F.sum(c).over(query) for name, c in sums.items()}).where(F.col("rank") <= k)
+    return repeated(out, F.col("times")).select("query_id", "rank", "vec_id", "score", *sums)
 
 
 def best(ids: np.ndarray, scores: np.ndarray, k: int) -> np.ndarray:

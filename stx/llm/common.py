@@ -56,6 +56,14 @@ def join_small(large: DataFrame, small: DataFrame, keys: list[str], how: str = "
     return out.drop(*[f"__r_{k}" for k in keys])
 
 
+def repeated(df: DataFrame, times: Column, step: int = 4096) -> DataFrame:
+    """Each row `times` times (no row below 1), by arrays of at most `step` numbers, however large `times` is."""
+    whole = df.withColumn("__times", times.cast("long")).where("__times > 0")
+    parts = whole.withColumn("__part", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("__times") - 1) / step))))
+    left = F.least(F.lit(step).cast("long"), F.col("__times") - F.col("__part") * step)
+    return parts.withColumn("__copy", F.explode(F.sequence(F.lit(1).cast("long"), left))).drop("__times", "__part", "__copy")
+
+
 def word_count(text: Column) -> Column:
     """Number of runs of bytes other than the six ASCII white spaces; null counts 0."""
     return F.coalesce(F.regexp_count(text, F.lit(r"[^\x20\x09-\x0D]+")), F.lit(0)).cast("long")

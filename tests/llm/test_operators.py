@@ -109,11 +109,12 @@ def test_neighbours_stop_early_on_clusters():
     centres = r.standard_normal((40, 32)) * 10
     x = np.repeat(centres, 100, axis=0) + r.standard_normal((4000, 32)) * 0.1
     ids = np.arange(4000)
-    q, found, scores = annsearch.searcher(10)(ids, x, ids[:50], x[:50])
+    q, found, scores, seen = annsearch.searcher(10)(ids, x, ids[:50], x[:50])
     s = x[:50] @ x.T
     np.fill_diagonal(s, -np.inf)
     want = np.argsort(-s, axis=1, kind="stable")[:, :10]
     assert sum(len(set(found[q == i]) & set(want[i])) for i in range(50)) >= 450
+    assert seen.sum() <= 0.25 * 50 * 4000
 
 
 def test_few_candidates_and_none(spark):
@@ -131,12 +132,12 @@ def test_maxscore_is_exact(sparse):
         x = r.integers(-50, 200, (n, d)) * (r.random((n, d)) < (0.3 if sparse else 1))
         x[r.integers(0, n)] = x[0]
         ids = r.permutation(n)
-        q, found, score = maxscore.searcher(5)(ids, x, ids[:7], x[:7])
+        q, found, score = maxscore.searcher(5)(ids, x.astype(float), ids[:7], x[:7].astype(float))
         for i, own in enumerate(ids[:7]):
             s = x @ x[i]
             want = [j for j in sorted(range(n), key=lambda j: (-s[j], ids[j])) if ids[j] != own][:5]
-            assert found[q == own].tolist() == ids[want].tolist()
-            assert score[q == own].tolist() == s[want].tolist()
+            assert found[q == i].tolist() == ids[want].tolist()
+            assert score[q == i].tolist() == s[want].tolist()
 
 
 def test_maxscore_over_blocks(spark, monkeypatch):
