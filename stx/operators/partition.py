@@ -205,6 +205,12 @@ class Tree:
         return {k: tuple(getattr(self, k)) for k in ("axis", "cut", "left", "right", "pid")}
 
 
+def between(a: float, b: float) -> float:
+    """A cut with a < cut <= b: the middle, or b where the middle of two neighbours rounds down to a."""
+    mid = a + (b - a) / 2
+    return float(mid if a < mid <= b else b)
+
+
 def halves(pts: np.ndarray, w: np.ndarray, axis: int, share: float) -> float | None:
     """A cut between two different coordinates, nearest to a share of the weight."""
     order = np.argsort(pts[:, axis], kind="stable")
@@ -213,7 +219,7 @@ def halves(pts: np.ndarray, w: np.ndarray, axis: int, share: float) -> float | N
     if not len(ok):
         return None
     k = ok[np.argmin(np.abs(c[ok] - share * c[-1]))]
-    return float((x[k] + x[k + 1]) / 2)
+    return between(x[k], x[k + 1])
 
 
 def build_kd(tree: Tree, node: int, pts, w, parts: int, level: int = 0, cycle: bool = False) -> None:
@@ -342,7 +348,7 @@ def rstar_cut(pts, w, full: float, ratio: float, notes: dict) -> tuple[int, floa
             p, left, _, a, b = axes[axis]
             areas = np.prod(a[ok], axis=1) + np.prod(b[ok], axis=1)
             k = ok[np.argmin(areas)]
-            choice = (axis, (p[k, axis] + p[k + 1, axis]) / 2)
+            choice = (axis, between(p[k, axis], p[k + 1, axis]))
             break
     if choice is None:
         notes["relaxed"] = notes.get("relaxed", 0) + 1
