@@ -31,6 +31,8 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from stx.llm.common import lean
+
 from stx.llm.files import locate, new_folder, put
 
 VOCABULARY = "/opt/tokenizers/byte_bpe_50k.tiktoken"
@@ -149,7 +151,7 @@ def pack_documents(docs: DataFrame, vocabulary: Vocabulary, *, length: int = LEN
     schema = f"doc_id {kind}, segment int, start long, length int, file string, row long, offset int, ids_crc32 long"
     names = [c.split()[0] for c in schema.split(", ")]
     run = packer(folder, vocabulary, length, block, names)
-    return docs.select(F.col(key), F.col(text)).mapInArrow(run, schema)
+    return docs.select(F.col(key), F.col(text)).mapInArrow(lean(run), schema)
 
 
 def packer(folder: str, vocabulary: Vocabulary, length: int, block: int, names: list[str]) -> Callable:

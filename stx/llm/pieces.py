@@ -33,6 +33,8 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from stx.llm.common import lean
+
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 SPACE = "▁"
 CACHE_CHUNKS, CACHE_CHARS, BATCH_BYTES, SOLVE_CHUNKS = 300_000, 48, 1_000_000, 16_000
@@ -334,4 +336,4 @@ def encode_documents(docs: DataFrame, model: Model, n: int = 2, key: str = "doc_
 
     schema = f"doc_id {kind}, n_pieces long, score double, other_scores array<double>, ids array<int>, others array<struct<score:double,ids:array<int>>>, decodes boolean"
     names = [c.split()[0] for c in schema.split(", ")]
-    return docs.select(F.col(key), F.col(text)).mapInArrow(run, schema)
+    return docs.select(F.col(key), F.col(text)).mapInArrow(lean(run), schema)
