@@ -5,7 +5,8 @@ index of each archive as a run: its captures sorted by URL key and time. Runs ar
 splitters from a bounded sample of the runs' keys cut every run into the same key ranges, the pieces
 of one range meet in one task, and a loser tree merges them, so that ranges in order hold globally
 ordered capture histories. Splitters are whole (key, time, id) triples, so one URL of very many
-captures is cut like any other stretch. Reading goes back through the merged index.
+captures is cut like any other stretch. The merged index is stored beside the archives; captures are
+looked up and read back through it.
 
 Captures of equal payloads of REVISIT_BYTES or more are stored once: the one of the largest id is a
 response, the others revisit it, with the HTTP head of their own capture and no body. Which payloads
@@ -33,13 +34,13 @@ from datetime import datetime, timedelta, timezone
 from urllib.parse import quote, urlsplit
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from stx.llm.common import cut, join_small
+from stx.llm.common import cut, join_small, lean
 from stx.llm.files import locate, new_folder, put
 
-REVISIT_BYTES, ARCHIVE_BYTES, RANGE_ENTRIES, SAMPLE_KEYS = 1000, 16 << 20, 50_000, 100_000
+REVISIT_BYTES, ARCHIVE_BYTES, RANGE_ENTRIES, SAMPLE_KEYS, TASKS, INDEX = 1000, 16 << 20, 50_000, 100_000, 20_000, "index"
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 EPOCH = datetime(2024, 1, 1, tzinfo=timezone.utc)
 ENTRY = "url_key string, stamp long, id long, file string, offset long, length long"
@@ -186,7 +187,7 @@ def write_archives(pages: DataFrame, folder: str, key: str = "page_id", url: str
 
     kinds = [pa.string(), pa.int64(), pa.int64(), pa.int64(), pa.int64()]
     names = ["file", "url_key", "stamp", "id", "offset", "length"]
-    return cut(marked.mapInArrow(run, "file string, url_key array<string>, stamp array<long>, id array<long>, offset array<long>, length array<long>"))
+    return cut(marked.mapInArrow(lean(run), "file string, url_key array<string>, stamp array<long>, id array<long>, offset array<long>, length array<long>"))
 
 
 def merge_index(runs: DataFrame) -> DataFrame:
@@ -234,12 +235,28 @@ def merge_index(runs: DataFrame) -> DataFrame:
     lists = [pa.list_(pa.string()), *[pa.list_(pa.int64())] * 4]
     flat = [pa.string(), pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.int32(), pa.int64()]
     out = ["url_key", "stamp", "id", "file", "offset", "length", "range", "pos"]
-    pieces = runs.mapInArrow(split, "range int, file string, url_key array<string>, stamp array<long>, id array<long>, offset array<long>, length array<long>")
-    return pieces.repartition("range").sortWithinPartitions("range", "file").mapInArrow(merge, f"{ENTRY}, range int, pos long")
+    pieces = runs.mapInArrow(lean(split), "range int, file string, url_key array<string>, stamp array<long>, id array<long>, offset array<long>, length array<long>")
+    tasks = min(ranges, TASKS)  # fixed: adaptive execution would join ranges by their few bytes
+    return pieces.repartitionById(tasks, F.pmod("range", F.lit(tasks)).cast("int")).sortWithinPartitions("range", "file").mapInArrow(lean(merge), f"{ENTRY}, range int, pos long")
 
 
-def read_back(index: DataFrame, folder: str) -> DataFrame:
-    """(page_id, payload_bytes, payload_digest, record_type, refers_to) of every capture of the index."""
+def store_index(index: DataFrame, folder: str) -> DataFrame:
+    """The index as files beside the archives, one sorted stretch of ranges each; the stored rows."""
+    path = f"{folder}/{INDEX}"
+    index.write.mode("overwrite").parquet(path)
+    return index.sparkSession.read.schema(index.schema).parquet(path)
+
+
+def captures_of(spark: SparkSession, folder: str, url: str | None) -> DataFrame:
+    """The stored index's entries of one URL, in order of time; files and row groups of other keys are not read."""
+    return spark.read.parquet(f"{folder}/{INDEX}").where(F.col("url_key") == url_key(url)).orderBy("range", "pos")
+
+
+def read_back(index: DataFrame, folder: str, tasks: int) -> DataFrame:
+    """(page_id, payload_bytes, payload_digest, record_type, refers_to) of every capture of the index.
+
+    `tasks` follows the number of archives, not the index's size: a few bytes of index stand for a payload.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         system, path = locate(folder)
@@ -259,13 +276,14 @@ def read_back(index: DataFrame, folder: str) -> DataFrame:
 
     kinds = [pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int64()]
     names = ["page_id", "payload_bytes", "payload_digest", "record_type", "refers_to"]
-    places = index.select("file", "offset", "length").repartition("file").sortWithinPartitions("file", "offset")
-    return places.mapInArrow(run, "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long")
+    places = index.select("file", "offset", "length").repartition(max(1, min(tasks, TASKS)), "file").sortWithinPartitions("file", "offset")
+    return places.mapInArrow(lean(run), "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long")
 
 
 def archive_and_read(pages: DataFrame, folder: str | None = None) -> DataFrame:
     folder = folder or new_folder(pages.sparkSession, "warc")
-    return read_back(merge_index(write_archives(pages, folder)), folder)
+    runs = write_archives(pages, folder)
+    return read_back(store_index(merge_index(runs), folder), folder, runs.count())
 
 
 SQL = """

@@ -235,7 +235,9 @@ def test_warc_round_trip(spark):
     index = warc.merge_index(runs)
     order = [warc.order((r.url_key, r.stamp, r.id)) for r in index.orderBy("range", "pos").collect()]
     assert order == sorted(order) and len(order) == len(rows)
-    got = {r.page_id: r for r in warc.read_back(index, folder).collect()}
+    stored = warc.store_index(index, folder)
+    got = {r.page_id: r for r in warc.read_back(stored, folder, 3).collect()}
+    assert [r.id for r in warc.captures_of(spark, folder, "u").collect()] == [104, 105] and warc.captures_of(spark, folder, "none").count() == 0
     import hashlib
 
     for i, _, h in rows:
