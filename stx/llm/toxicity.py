@@ -11,8 +11,10 @@ Samples for the toxic dictionary are the stretches of toxic texts that ordinary
 K bytes that come in at least CONTEXTS different contexts (copies of one text count once) and RATIO
 times as often as in ordinary text.
 
-The fit takes a bounded sample, in order of a hash of the id: TOXIC and ORDINARY labelled rows at
-most, each of TRAIN_BYTES at most. Scoring covers every byte of every text, in one pass.
+The fit takes a bounded sample of whole texts, in order of a hash of the id: TOXIC and ORDINARY
+labelled rows and SAMPLE_BYTES of each class at most; a text that would go beyond the class's bytes
+is passed over. The dictionaries see BACKGROUND_WINDOWS and ORDINARY_WINDOWS windows of the sample,
+drawn over all its ordinary texts. Scoring covers every byte of every text, in one pass.
 
 Defined results: null and empty texts get the score of no gain; without labels of both classes all
 scores are 0; of several labels of one id the largest counts; null labels and ids are not used; an
@@ -31,9 +33,10 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from stx.llm.common import cut
+from stx.llm.common import columns_of, cut, lean, named, own_prefix
 
-TOXIC, ORDINARY, TRAIN_BYTES = 2000, 4000, 65_536
+TOXIC, ORDINARY, SAMPLE_BYTES = 2000, 4000, 16 << 20
+BACKGROUND_WINDOWS, ORDINARY_WINDOWS = 40_000, 20_000
 WINDOW, STEP, LEVEL = 64, 48, 9
 BACKGROUND, DICTIONARY = 16_000, 2_048
 K, MARGIN, CONTEXTS, RATIO = 6, 5, 6, 10.0
@@ -125,18 +128,18 @@ def fit(rows: list[tuple[str | None, int]], ordinary_per_toxic: float = 1.0) ->
     both = [[t for t, y in rows if y == k] for k in (0, 1)]
     if not all(both):
         return None
-    learn = [[folded(t) for n, t in enumerate(x) if n % 3 or len(x) < 30] for x in both]
+    learn = [[folded(t) for n, t in enumerate(x) if n % 3] for x in both]
     parts = [w for b in learn[0] for w in (b[i : i + WINDOW] for i in range(0, len(b), WINDOW))]
     parts = [parts[i] for i in np.random.default_rng(1).permutation(len(parts))]
     two = len(parts) * 2 // 3
-    shared, plain = dictionary(BACKGROUND, parts[:two][:40_000]), dictionary(DICTIONARY, parts[two:][:20_000])
+    shared, plain = dictionary(BACKGROUND, parts[:two][:BACKGROUND_WINDOWS]), dictionary(DICTIONARY, parts[two:][:ORDINARY_WINDOWS])
     insult = dictionary(DICTIONARY, stretches(learn[1], learn[0]))
     ordinary, toxic = plain + shared, insult + shared
     by_o, by_t = compressor(ordinary), compressor(toxic)
     x, y = [], []
     for label, texts in enumerate(both):
         for n, t in enumerate(texts):
-            if n % 3 == 0 or len(texts) < 30:
+            if n % 3 == 0:
                 x.append(features(t, by_o, by_t))
                 y.append(label)
     x, y = np.array(x, float), np.array(y, float)
@@ -158,6 +161,16 @@ def score_texts(model: Model | None, texts: list[str | None]) -> list[float]:
     return (1 / (1 + np.exp(-np.clip(x @ np.array(model.weights[:-1]) + model.weights[-1], -30, 30)))).tolist()
 
 
+def within(rows: list, most: int) -> list:
+    """The rows in their order whose bytes together stay within `most`."""
+    out, used = [], 0
+    for r in rows:
+        if used + r.bytes <= most:
+            used += r.bytes
+            out.append(r)
+    return out
+
+
 def held_out(key: Column) -> Column:
     """Rows that never teach: crc32 of the id as text leaves 1 on division by 3."""
     return F.coalesce(F.crc32(key.cast("string").cast("binary")) % 3 == 1, F.lit(False))
@@ -166,15 +179,14 @@ def held_out(key: Column) -> Column:
 def train(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "text", label: str = "toxic") -> Model | None:
     marked = labels.where(F.col(key).isNotNull() & F.col(label).isin(0, 1) & ~held_out(F.col(key)))
     marked = marked.groupBy(F.col(key).alias("k")).agg(F.max(label).alias("y"))
-    here = docs.where((F.octet_length(F.col(text)) <= TRAIN_BYTES) & ~held_out(F.col(key))).select(F.col(key).alias("d"), F.col(text).alias("t"))
-    known = here.select("d").join(marked, F.col("d") == F.col("k")).groupBy("k").agg(F.max("y").alias("y"))
+    here = docs.where(named(text).isNotNull() & ~held_out(named(key))).select(named(key).alias("d"), named(text).alias("t"))
+    known = here.select("d", F.octet_length("t").alias("n")).join(marked, F.col("d") == F.col("k")).groupBy("k").agg(F.max("y").alias("y"), F.max("n").alias("bytes"))
     known = cut(known)
     size = {r[0]: r[1] for r in known.groupBy("y").count().collect()}
-    first = F.xxhash64("k")
-    taken = [r for y, most in ((1, TOXIC), (0, ORDINARY)) for r in known.where(F.col("y") == y).orderBy(first, "k").limit(most).collect()]
-    spark = docs.sparkSession
-    ids = F.broadcast(spark.createDataFrame([(r.k, r.y) for r in taken], f"k {dict(docs.dtypes)[key]}, y int"))
-    rows = here.join(ids, F.col("d") == F.col("k")).groupBy("d", "y").agg(F.min("t").alias("t")).collect()  # bounded by the sample
+    taken = [r for y, most in ((1, TOXIC), (0, ORDINARY)) for r in within(known.where(F.col("y") == y).orderBy(F.xxhash64("k"), "k").limit(most).collect(), SAMPLE_BYTES)]
+    kind = dict(docs.dtypes)[key]
+    ids = F.broadcast(docs.sparkSession.createDataFrame([(r.k, r.y) for r in taken], f"k {kind}, y int"))  # bounded by the sample
+    rows = here.join(ids, F.col("d") == F.col("k")).groupBy("d", "y").agg(F.min("t").alias("t")).collect()
     rank = {r.k: n for n, r in enumerate(taken)}
     return fit([(r.t, r.y) for r in sorted(rows, key=lambda r: rank[r.d])], size.get(0, 0) / max(1, size.get(1, 0)))
 
@@ -188,7 +200,7 @@ def with_scores(docs: DataFrame, model: Model | None, text: str = "text", name:
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(scores, pa.float64())], names=names)
 
     at, names = docs.columns.index(text), [*docs.columns, name]
-    return docs.mapInArrow(run, T.StructType([*docs.schema.fields, T.StructField(name, T.DoubleType())]))
+    return docs.mapInArrow(lean(run), T.StructType([*docs.schema.fields, T.StructField(name, T.DoubleType())]))
 
 
 def score_documents(docs: DataFrame, labels: DataFrame) -> DataFrame:
@@ -199,5 +211,5 @@ def score_documents(docs: DataFrame, labels: DataFrame) -> DataFrame:
 
 def drop_toxic(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     """The documents that are not rejected, with their columns."""
-    scored = with_scores(docs, train(docs, labels), name="__score")
-    return scored.where(F.col("__score") < threshold).select(*docs.columns)
+    name = own_prefix(docs) + "score"
+    return with_scores(docs, train(docs, labels), name=name).where(F.col(name) < threshold).select(*columns_of(docs))
