@@ -33,11 +33,11 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from stx.llm.common import lean
+from stx.llm.common import map_batches
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 SPACE = "▁"
-CACHE_CHUNKS, CACHE_CHARS, BATCH_BYTES, SOLVE_CHUNKS = 300_000, 48, 1_000_000, 16_000
+CACHE_CHUNKS, CACHE_CHARS, CACHE_WAYS, BATCH_BYTES, SOLVE_CHUNKS = 300_000, 48, 50_000, 1_000_000, 16_000
 Path = tuple[float, tuple[int, ...]]
 
 
@@ -75,11 +75,16 @@ class Model:
     def surface(self) -> list[bytes]:
         return [p.encode() if k == "n" else bytes((int(p[3:5], 16),)) if k == "b" else b"" for p, k in zip(self.pieces, self.kinds)]
 
+    @cached_property
+    def apart(self) -> bool:
+        """Whether no piece holds a space after another character, so that words come apart before spaces."""
+        return not any(re.search(f"[^{SPACE}]{SPACE}", p) for p, k in zip(self.pieces, self.kinds) if k == "n")
+
     @cached_property
     def chunks(self) -> Callable[[str], list[str]]:
         """Cuts a text where no piece can reach over: before spaces, and around foreign characters."""
         normal = [p for p, k in zip(self.pieces, self.kinds) if k == "n"]
-        if any(re.search(f"[^{SPACE}]{SPACE}", p) for p in normal):
+        if not self.apart:
             return lambda s: [s] if s else []
         known = "".join(re.escape(c) for c in sorted({c for p in normal for c in p} - {SPACE}))
         return re.compile(f"{SPACE}*[{known}]+|{SPACE}+|[^{known}{SPACE}]").findall
@@ -140,6 +145,13 @@ def solve(model: Model, chunk: str, n: int) -> list[Path]:
     return out
 
 
+@dataclass(frozen=True)
+class Segmented:
+    ids: np.ndarray
+    score: float
+    others: list[tuple[float, np.ndarray]]
+
+
 class Lattices:
     """Best segmentations of the chunks a task has met, kept as flat arrays.
 
@@ -169,6 +181,8 @@ class Lattices:
 
     def reset(self) -> None:
         self.index: dict[str, int] = {}
+        self.chunk: list[str] = []
+        self.known: dict[tuple[int, int], list[Path]] = {}
         self.score, self.loss = np.empty(0), np.empty(0)
         self.start, self.count, self.flat = np.empty(0, np.int64), np.empty(0, np.int64), np.empty(0, np.int32)
 
@@ -182,6 +196,7 @@ class Lattices:
         apart = [solve(self.model, c, 2) for c in other]
         for c in (*plain, *other):
             self.index[c] = len(self.index)
+            self.chunk.append(c)
         score = np.concatenate((score, [w[0][0] for w in apart]))
         loss = np.concatenate((loss, [w[0][0] - w[1][0] if len(w) > 1 else np.inf for w in apart]))
         count = np.concatenate((count, np.array([len(w[0][1]) for w in apart], np.int64)))
@@ -250,30 +265,72 @@ class Lattices:
         np.minimum.at(loss, chunk[off], best[end[off]] - best[begin[off]] - gain[off])
         return best[last], loss, np.bincount(who, minlength=len(chunks)), ids[order].astype(np.int32)
 
-    def nbest(self, texts: list[str | None], n: int) -> list[tuple[np.ndarray, float, list[tuple[float, list[int]]]]]:
-        """For each text the ids and score of the best segmentation, and the others, best first."""
-        parts = [self.model.chunks(SPACE + t.replace(" ", SPACE)) if t else [] for t in texts]
+    def nbest(self, texts: pa.Array, n: int) -> list[Segmented]:
+        """Of each text the ids and score of the best segmentation, and the others, best first."""
         if len(self.index) > CACHE_CHUNKS:
             self.reset()
-        if new := set(chain.from_iterable(parts)) - self.index.keys():
-            self.add(list(new))
+        places, ends = self.places(texts)
         out = []
-        for chunks in parts:
-            i = np.fromiter(map(self.index.__getitem__, chunks), np.int64, len(chunks))
+        for lo, hi in zip(ends[:-1].tolist(), ends[1:].tolist()):
+            i = places[lo:hi]
             count = self.count[i]
             ahead = np.cumsum(count) - count
             ids = self.flat[np.repeat(self.start[i] - ahead, count) + np.arange(count.sum())]
             total = float(self.score[i].sum())
-            out.append((ids, total, self.others(chunks, self.loss[i], ahead, ids, total, n - 1) if n > 1 and len(i) else []))
+            out.append(Segmented(ids, total, self.others(i, ahead, ids, total, n - 1) if n > 1 and len(i) else []))
         return out
 
-    def others(self, chunks, loss, ahead, ids, total, n) -> list[tuple[float, list[int]]]:
+    def places(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """The chunks of each text as places in the cache, one text after the other, and where each text ends.
+
+        Words between single spaces are told apart by Arrow, and each different one is cut in chunks
+        once. Texts with runs of spaces, which belong to the chunk after them, are cut one by one.
+        """
+        blank = pc.fill_null(pc.equal(texts, ""), True)
+        plain = pc.invert(pc.or_(blank, pc.match_substring_regex(pc.fill_null(texts, ""), f"^ |  | $|{SPACE}")))
+        plain = pc.and_(plain, pa.scalar(self.model.apart))
+        words = pc.split_pattern(texts.filter(plain), " ")
+        coded = words.flatten().dictionary_encode()
+        units = [self.model.chunks(SPACE + w) for w in coded.dictionary.to_pylist()]
+        hard = [self.model.chunks(SPACE + t.replace(" ", SPACE)) for t in texts.filter(pc.and_(pc.invert(plain), pc.invert(blank))).to_pylist()]
+        if new := set(chain.from_iterable((*units, *hard))) - self.index.keys():
+            self.add(list(new))
+        find = self.index.__getitem__
+        size = np.fromiter(map(len, units), np.int64, len(units))
+        first = np.cumsum(size) - size
+        flat = np.fromiter(map(find, chain.from_iterable(units)), np.int64, int(size.sum()))
+        code = coded.indices.to_numpy()
+        own = size[code]  # chunks of each word of each plain text
+        gone = np.cumsum(own) - own
+        easy = flat[np.repeat(first[code] - gone, own) + np.arange(own.sum())]
+        edge = np.concatenate(([0], np.cumsum(own)))[np.cumsum(np.concatenate(([0], pc.list_value_length(words).to_numpy())))]
+        lengths = np.zeros(len(texts), np.int64)
+        kind = np.where(plain.to_numpy(zero_copy_only=False), 1, np.where(blank.to_numpy(zero_copy_only=False), 0, 2))
+        lengths[kind == 1], lengths[kind == 2] = np.diff(edge), [len(h) for h in hard]
+        ends = np.cumsum(np.concatenate(([0], lengths)))
+        out = np.empty(ends[-1], np.int64)
+        which = np.repeat(kind, lengths)
+        out[which == 1] = easy
+        out[which == 2] = np.fromiter(map(find, chain.from_iterable(hard)), np.int64, int(lengths[kind == 2].sum()))
+        return out, ends
+
+    def ways(self, place: int, n: int) -> list[Path]:
+        """The n best segmentations of a chunk; those of chunks that many texts share are kept."""
+        found = self.known.get((place, n))
+        if found is None:
+            if len(self.known) >= CACHE_WAYS:
+                self.known.clear()
+            found = self.known[place, n] = solve(self.model, self.chunk[place], n)
+        return found
+
+    def others(self, places: np.ndarray, ahead: np.ndarray, ids: np.ndarray, total: float, n: int) -> list[tuple[float, np.ndarray]]:
+        loss = self.loss[places]
         near = np.flatnonzero(loss <= np.partition(loss, n - 1)[n - 1]) if len(loss) > n else np.arange(len(loss))
         near = near[np.isfinite(loss[near])]
         near = near[np.argsort(loss[near], kind="stable")][:n].tolist()
         options = []
         for c in near:
-            ways = solve(self.model, chunks[c], n + 1)
+            ways = self.ways(int(places[c]), n + 1)
             options += [(ways[0][0] - w[0], c, k, ways) for k, w in enumerate(ways) if k]
         if not options:
             return []
@@ -291,11 +348,13 @@ class Lattices:
         return out
 
 
-def swapped(ids: np.ndarray, ahead: np.ndarray, options: list) -> list[int]:
-    out = ids.tolist()
-    for _, chunk, k, ways in sorted(options, key=lambda o: -o[1]):
-        out[ahead[chunk] : ahead[chunk] + len(ways[0][1])] = ways[k][1]
-    return out
+def swapped(ids: np.ndarray, ahead: np.ndarray, options: list) -> np.ndarray:
+    """The ids with other ways through some chunks."""
+    parts, at = [], 0
+    for _, chunk, k, ways in sorted(options, key=lambda o: o[1]):
+        parts += [ids[at : ahead[chunk]], np.array(ways[k][1], np.int32)]
+        at = ahead[chunk] + len(ways[0][1])
+    return np.concatenate([*parts, ids[at:]])
 
 
 def id_lists(ids: list) -> pa.ListArray:
@@ -303,12 +362,26 @@ def id_lists(ids: list) -> pa.ListArray:
     return pa.ListArray.from_arrays(pa.array(np.cumsum([0, *map(len, ids)]), pa.int32()), pa.array(flat, pa.int32()))
 
 
+def spelling(model: Model) -> Callable[[np.ndarray, str | None], bool]:
+    """Whether ids give a text again, byte by byte."""
+    flat = np.frombuffer(b"".join(model.surface), np.uint8)
+    size = np.array([len(x) for x in model.surface])
+    start = np.cumsum(size) - size
+
+    def same(ids: np.ndarray, text: str | None) -> bool:
+        n = size[ids]
+        got = flat[np.repeat(start[ids] - (np.cumsum(n) - n), n) + np.arange(n.sum())].tobytes()
+        return got == ((SPACE + text.replace(" ", SPACE)).encode("utf-8", "surrogatepass") if text else b"")
+
+    return same
+
+
 def decode(model: Model, ids: list[int]) -> str:
     whole = b"".join(map(model.surface.__getitem__, ids)).decode("utf-8", "surrogatepass").replace(SPACE, " ")
     return whole[1:] if whole.startswith(" ") else whole
 
 
-def encode_documents(docs: DataFrame, model: Model, n: int = 2, key: str = "doc_id", text: str = "text") -> DataFrame:
+def encode_documents(docs: DataFrame, model: Model, n: int = 4, key: str = "doc_id", text: str = "text") -> DataFrame:
     """(doc_id, n_pieces, score, other_scores, ids, others, decodes) for every document, in one pass.
 
     `ids` and `score` are the best segmentation; `others` holds score and ids of the next n - 1, best
@@ -317,23 +390,21 @@ def encode_documents(docs: DataFrame, model: Model, n: int = 2, key: str = "doc_
     kind = dict(docs.dtypes)[key]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        lattices = Lattices(model)
+        lattices, same = Lattices(model), spelling(model)
         for b in batches:
             sizes, lo = pc.fill_null(pc.binary_length(b.column(1)), 0).to_numpy(), 0
             while lo < b.num_rows:  # a text at a time if it is long
                 hi = max(lo + 1, lo + int(np.searchsorted(np.cumsum(sizes[lo:]), BATCH_BYTES)))
                 part = b.slice(lo, hi - lo)
                 lo = hi
-                texts = part.column(1).to_pylist()
-                ways = lattices.nbest(texts, n)
-                good = [all(decode(model, ids) == want for ids in (w[0].tolist(), *(i for _, i in w[2]))) for w, want in zip(ways, ((t or "").replace(SPACE, " ") for t in texts))]
-                more = [x for w in ways for x in w[2]]
+                found = lattices.nbest(part.column(1), n)
+                more = [x for w in found for x in w.others]
                 pairs = pa.StructArray.from_arrays([pa.array([s for s, _ in more], pa.float64()), id_lists([i for _, i in more])], names=["score", "ids"])
-                others = pa.ListArray.from_arrays(pa.array(np.cumsum([0, *(len(w[2]) for w in ways)]), pa.int32()), pairs)
-                columns = [part.column(0), pa.array([len(w[0]) for w in ways], pa.int64()), pa.array([w[1] for w in ways], pa.float64())]
-                columns += [pa.array([[s for s, _ in w[2]] for w in ways], pa.list_(pa.float64())), id_lists([w[0] for w in ways]), others, pa.array(good)]
+                others = pa.ListArray.from_arrays(pa.array(np.cumsum([0, *(len(w.others) for w in found)]), pa.int32()), pairs)
+                columns = [part.column(0), pa.array([len(w.ids) for w in found], pa.int64()), pa.array([w.score for w in found], pa.float64())]
+                columns += [pa.array([[s for s, _ in w.others] for w in found], pa.list_(pa.float64())), id_lists([w.ids for w in found]), others, pa.array([all(same(i, t) for i in (w.ids, *(i for _, i in w.others))) for w, t in zip(found, part.column(1).to_pylist())], pa.bool_())]
                 yield pa.record_batch(columns, names=names)
 
     schema = f"doc_id {kind}, n_pieces long, score double, other_scores array<double>, ids array<int>, others array<struct<score:double,ids:array<int>>>, decodes boolean"
     names = [c.split()[0] for c in schema.split(", ")]
-    return docs.select(F.col(key), F.col(text)).mapInArrow(lean(run), schema)
+    return map_batches(docs.select(F.col(key), F.col(text)), run, schema)

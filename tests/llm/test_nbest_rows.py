@@ -1,5 +1,7 @@
 """Every one of the N best segmentations comes out of the operator."""
 
+import numpy as np
+import pyarrow as pa
 import pytest
 
 from stx.llm import pieces
@@ -13,7 +15,8 @@ def test_rows_hold_all_segmentations(spark, n):
     rows = {r.doc_id: r for r in pieces.encode_documents(d, model, n).collect()}
     for i, t in enumerate(texts):
         r = rows[i]
-        ids, score, others = pieces.Lattices(model).nbest([t], n)[0]
+        found = pieces.Lattices(model).nbest(pa.array([t], pa.string()), n)[0]
+        ids, score, others = found.ids, found.score, found.others
         assert r.ids == ids.tolist() and r.score == score and r.decodes
         assert [(o.score, o.ids) for o in r.others] == [(s, list(x)) for s, x in others]
         assert r.other_scores == [o.score for o in r.others]
@@ -24,15 +27,26 @@ def test_rows_hold_all_segmentations(spark, n):
 
 def test_decodes_sees_the_others(spark, monkeypatch):
     model, plain = pieces.load(), pieces.Lattices.nbest
-    monkeypatch.setattr(pieces.Lattices, "nbest", lambda self, texts, n: [(i, s, [(x, [*y, 5]) for x, y in o]) for i, s, o in plain(self, texts, n)])
-    import pyarrow as pa
+    wrong = lambda found: pieces.Segmented(found.ids, found.score, [(x, np.append(y, 300).astype(np.int32)) for x, y in found.others])
+    monkeypatch.setattr(pieces.Lattices, "nbest", lambda self, texts, n: [wrong(f) for f in plain(self, texts, n)])
+    monkeypatch.setattr(pieces, "map_batches", lambda df, run, schema: next(run(iter([pa.record_batch([pa.array([1]), pa.array(["the cat"])], names=["doc_id", "text"])]))))
 
     class Rows:
-        """Runs the task's function here, where the change is seen."""
+        """Stands for a table; the task's function runs here, where the change is seen."""
 
         dtypes = [("doc_id", "bigint"), ("text", "string")]
         select = lambda self, *c: self
-        mapInArrow = lambda self, run, schema: next(run(iter([pa.record_batch([pa.array([1]), pa.array(["the cat"])], names=["doc_id", "text"])])))
 
-    spark.version
     assert pieces.encode_documents(Rows(), model).column("decodes").to_pylist() == [False]
+
+
+def test_words_and_texts_cut_alike(spark):
+    """Texts that Arrow cuts at spaces have the segmentations of those cut one by one."""
+    model = pieces.load()
+    texts = ["a b", "two\nlines here", "é ☃ x\x00y z", " lead", "trail ", "in  side", "▁ mark", None, "", "x", "same same same"]
+    whole = pieces.Lattices(model).nbest(pa.array(texts, pa.string()), 4)
+    for t, w in zip(texts, whole):
+        chunks = model.chunks(pieces.SPACE + t.replace(" ", pieces.SPACE)) if t else []
+        best = [pieces.solve(model, c, 1)[0] for c in chunks]
+        assert w.ids.tolist() == [i for b in best for i in b[1]] and w.score == pytest.approx(sum(b[0] for b in best), abs=1e-9)
+        assert pieces.decode(model, w.ids.tolist()) == (t or "").replace(pieces.SPACE, " ")

@@ -447,12 +447,19 @@ def plain_nbest(m, text):
     return sorted(ways(0), key=lambda w: -w[0])
 
 
+def best_of(model, text, n):
+    import pyarrow as pa
+
+    found = pieces.Lattices(model).nbest(pa.array([text], pa.string()), n)[0]
+    return found.ids, found.score, found.others
+
+
 @pytest.mark.parametrize("text", ["the cat", "a b  c", "éù\x00x", "  sp", "☃ y", "aaaaaa bb", "re\nstart in"])
 def test_nbest_is_exact(model, text):
     want = plain_nbest(model, text)
     known = {(a, tuple(i)) for a, i in want}
     for n in (1, 2, 5, 9):
-        ids, score, others = pieces.Lattices(model).nbest([text], n)[0]
+        ids, score, others = best_of(model, text, n)
         got = [(score, tuple(ids.tolist())), *((s, tuple(i)) for s, i in others)]
         assert [s for s, _ in got] == [s for s, _ in want[:n]]
         assert set(got) <= known and len({i for _, i in got}) == len(got)
@@ -468,6 +475,6 @@ def test_pieces_odd(spark, model):
 
 def test_whole_lattice_agrees_with_chunks(model):
     text = "Of orea nt lyeaing thre of tionre, ereringre\nÊtre  là."
-    ids, score, others = pieces.Lattices(model).nbest([text], 4)[0]
+    ids, score, others = best_of(model, text, 4)
     whole = pieces.solve(model, pieces.SPACE + text.replace(" ", pieces.SPACE), 4)
     assert [w[0] for w in whole] == [score, *(s for s, _ in others)]
