@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from stx.llm.common import cut, lean, repeated
+from stx.llm.common import cut, map_batches, repeated
 
 BASE_ROWS, QUERY_ROWS, TASKS = 8192, 4096, 20_000
 
@@ -74,7 +74,7 @@ def meet(rows: DataFrame, is_query, search: Callable, schema: str, k: int, base_
                 yield pa.record_batch([pa.array(x[asked][who]) for x in (ids, mark, check, times)] + [pa.array(x) for x in columns], names=names)
 
     names = ["query_id", "mark", "check", "times", *(x.split()[0] for x in schema.split(", "))]
-    return dealt.mapInArrow(lean(run), f"query_id long, mark long, check long, times long, {schema}")
+    return map_batches(dealt, run, f"query_id long, mark long, check long, times long, {schema}")
 
 
 def ranked(found: DataFrame, k: int, **sums: str) -> DataFrame:

@@ -13,6 +13,8 @@ from pyspark.sql import functions as F
 
 #: Most rows and bytes of a side that is broadcast; beyond either the callers join by shuffle.
 BROADCAST_ROWS, BROADCAST_BYTES = 200_000, 32 << 20
+#: Bytes of an Arrow batch between Spark and a Python worker.
+BATCH_BYTES = 4 << 20
 #: Salts of the shuffle join that replaces a broadcast.
 SALTS = 64
 
@@ -134,6 +136,17 @@ def repeated(df: DataFrame, times: Column, step: int = 4096, number: str | None
     return out.select(*columns_of(df), *([(F.col(part) * step + F.col(copy) - 1).alias(number)] if number else []))
 
 
+def map_batches(df: DataFrame, run: Callable, schema) -> DataFrame:
+    """mapInArrow in batches of at most BATCH_BYTES, since whole texts have no bound by number.
+
+    The runtime setting stays with the session, where the plan is carried out; a smaller one is kept.
+    """
+    spark, setting = df.sparkSession, "spark.sql.execution.arrow.maxBytesPerBatch"
+    if spark._jvm.org.apache.spark.network.util.JavaUtils.byteStringAsBytes(spark.conf.get(setting)) > BATCH_BYTES:
+        spark.conf.set(setting, f"{BATCH_BYTES}b")
+    return df.mapInArrow(lean(run), schema)
+
+
 def lean(run: Callable) -> Callable:
     """The same map over Arrow batches, but what it held goes back to the system when it ends.
 

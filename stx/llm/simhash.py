@@ -28,7 +28,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from stx.llm.common import cut, join_small, lean
+from stx.llm.common import cut, join_small, map_batches
 from stx.llm.components import components
 
 WORDS, BITS, SEED = 3, 3, 42
@@ -67,7 +67,7 @@ def with_fingerprints(docs: DataFrame, key: str = "doc_id", text: str = "text",
             yield pa.record_batch([b.column(0), b.column(1), pa.array(fps, pa.int64())], names=["doc_id", "mark", "fp"])
 
     kind = dict(docs.dtypes)[key]
-    return docs.select(F.col(key), F.xxhash64(text), F.col(text)).mapInArrow(lean(run), f"doc_id {kind}, mark long, fp long")
+    return map_batches(docs.select(F.col(key), F.xxhash64(text), F.col(text)), run, f"doc_id {kind}, mark long, fp long")
 
 
 def keys(fps: DataFrame) -> DataFrame:
@@ -245,7 +245,7 @@ def block_pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def links(fps: DataFrame) -> DataFrame:
     """(a, b): links between different fingerprints, enough of them to connect all that connect."""
     keyed = keys(fps).select("k", "fp").repartition("k").sortWithinPartitions("k", "fp")
-    found = cut(keyed.mapInArrow(lean(run_links), "a long, b long, k long"))
+    found = cut(map_batches(keyed, run_links, "a long, b long, k long"))
     near = found.where("k is null").select("a", "b")
     long = found.where("k is not null").select("k", F.col("a").alias("fp"))
     if long.isEmpty():
@@ -254,7 +254,7 @@ def links(fps: DataFrame) -> DataFrame:
     dealt = long.join(blocks, F.col("k") == F.col("k2")).withColumn("own", F.pmod(F.xxhash64(F.lit("block"), "fp"), F.col("n")).cast("int"))
     dealt = dealt.withColumn("o", F.explode(F.sequence(F.lit(0), F.col("n") - 1)))
     dealt = dealt.select("k", F.least("own", "o").alias("p"), F.greatest("own", "o").alias("q"), (F.col("own") > F.col("o")).cast("int").alias("side"), "fp")
-    far = dealt.repartition("k", "p", "q").sortWithinPartitions("k", "p", "q", "side").mapInArrow(lean(block_pairs), "a long, b long")
+    far = map_batches(dealt.repartition("k", "p", "q").sortWithinPartitions("k", "p", "q", "side"), block_pairs, "a long, b long")
     return near.union(cut(far))
 
 

@@ -33,7 +33,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from stx.llm.common import columns_of, cut, lean, named, own_prefix
+from stx.llm.common import columns_of, cut, map_batches, named, own_prefix
 
 TOXIC, ORDINARY, SAMPLE_BYTES = 2000, 4000, 16 << 20
 BACKGROUND_WINDOWS, ORDINARY_WINDOWS = 40_000, 20_000
@@ -200,7 +200,7 @@ def with_scores(docs: DataFrame, model: Model | None, text: str = "text", name:
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(scores, pa.float64())], names=names)
 
     at, names = docs.columns.index(text), [*docs.columns, name]
-    return docs.mapInArrow(lean(run), T.StructType([*docs.schema.fields, T.StructField(name, T.DoubleType())]))
+    return map_batches(docs, run, T.StructType([*docs.schema.fields, T.StructField(name, T.DoubleType())]))
 
 
 def score_documents(docs: DataFrame, labels: DataFrame) -> DataFrame:

@@ -37,7 +37,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from stx.llm.common import cut, join_small, lean
+from stx.llm.common import cut, join_small, map_batches
 from stx.llm.files import locate, new_folder, put
 
 REVISIT_BYTES, ARCHIVE_BYTES, RANGE_ENTRIES, SAMPLE_KEYS, TASKS, INDEX = 1000, 16 << 20, 50_000, 100_000, 20_000, "index"
@@ -187,7 +187,7 @@ def write_archives(pages: DataFrame, folder: str, key: str = "page_id", url: str
 
     kinds = [pa.string(), pa.int64(), pa.int64(), pa.int64(), pa.int64()]
     names = ["file", "url_key", "stamp", "id", "offset", "length"]
-    return cut(marked.mapInArrow(lean(run), "file string, url_key array<string>, stamp array<long>, id array<long>, offset array<long>, length array<long>"))
+    return cut(map_batches(marked, run, "file string, url_key array<string>, stamp array<long>, id array<long>, offset array<long>, length array<long>"))
 
 
 def merge_index(runs: DataFrame) -> DataFrame:
@@ -235,9 +235,9 @@ def merge_index(runs: DataFrame) -> DataFrame:
     lists = [pa.list_(pa.string()), *[pa.list_(pa.int64())] * 4]
     flat = [pa.string(), pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.int32(), pa.int64()]
     out = ["url_key", "stamp", "id", "file", "offset", "length", "range", "pos"]
-    pieces = runs.mapInArrow(lean(split), "range int, file string, url_key array<string>, stamp array<long>, id array<long>, offset array<long>, length array<long>")
+    pieces = map_batches(runs, split, "range int, file string, url_key array<string>, stamp array<long>, id array<long>, offset array<long>, length array<long>")
     tasks = min(ranges, TASKS)  # fixed: adaptive execution would join ranges by their few bytes
-    return pieces.repartitionById(tasks, F.pmod("range", F.lit(tasks)).cast("int")).sortWithinPartitions("range", "file").mapInArrow(lean(merge), f"{ENTRY}, range int, pos long")
+    return map_batches(pieces.repartitionById(tasks, F.pmod("range", F.lit(tasks)).cast("int")).sortWithinPartitions("range", "file"), merge, f"{ENTRY}, range int, pos long")
 
 
 def store_index(index: DataFrame, folder: str) -> DataFrame:
@@ -277,7 +277,7 @@ def read_back(index: DataFrame, folder: str, tasks: int) -> DataFrame:
     kinds = [pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int64()]
     names = ["page_id", "payload_bytes", "payload_digest", "record_type", "refers_to"]
     places = index.select("file", "offset", "length").repartition(max(1, min(tasks, TASKS)), "file").sortWithinPartitions("file", "offset")
-    return places.mapInArrow(lean(run), "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long")
+    return map_batches(places, run, "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long")
 
 
 def archive_and_read(pages: DataFrame, folder: str | None = None) -> DataFrame:
