@@ -123,7 +123,7 @@ def tree_pids(df: DataFrame, p: Partitioner, axes) -> DataFrame:
         return df.withColumn("pid", F.lit(0))
     columns = [F.col(c).cast("double") for ab in axes for c in ab]
 
-    def run(*cols):
+    def run(*cols: pa.Array) -> pa.Array:
         v = np.stack([np.asarray(c, float) for c in cols], axis=1)
         lo, hi = v[:, 0::2], v[:, 1::2]
         if not p.disjoint:
@@ -132,11 +132,7 @@ def tree_pids(df: DataFrame, p: Partitioner, axes) -> DataFrame:
         cuts = np.searchsorted(rec, np.arange(len(v) + 1))
         return pa.ListArray.from_arrays(pa.array(cuts, pa.int32()), pa.array(pid.astype(np.int32)))
 
-    names = ", ".join(f"a{i}" for i in range(len(columns)))
-    f = eval(f"lambda {names}: run({names})", {"run": run})  # noqa: S307  a fixed arity for Spark to read
-    f.__annotations__ = {f"a{i}": pa.Array for i in range(len(columns))} | {"return": pa.Array}
-    found = F.arrow_udf(f, "array<int>")(*columns)
-    return df.withColumn("pid", F.explode(found))
+    return df.withColumn("pid", F.explode(F.arrow_udf(run, "array<int>")(*columns)))
 
 
 def curve(df: DataFrame, p: Partitioner, bits: int = 12) -> Column:
@@ -399,54 +395,78 @@ def build_partitioner(df: DataFrame, kind: str, *, num_parts: int | None = None,
     return Partitioner(kind, box, dims, disjoint, tree.leaves, notes=notes, **tree.fields())
 
 
-def refine_parts(df: DataFrame, coarse: Partitioner, each: int, min_ratio: float = RATIO) -> DataFrame:
-    """Second level of a large layout: (pid, lo, hi) cells that each coarse cell's own sample gives.
+def refine_parts(df: DataFrame, coarse: Partitioner, each: int, min_ratio: float = RATIO, seed: int = 0) -> DataFrame:
+    """Second level of a large layout: (pid, sub, lo, hi) cells that each coarse cell's own sample gives.
 
-    For so many partitions that one sample would not fit the driver: every coarse cell is cut by the
-    task that holds its sample, PER_PART * each points.
+    For so many partitions that one sample would not fit the driver: every coarse cell is cut by a
+    task of its own, which holds PER_PART * each sampled points of the cell, whatever the cell holds.
     """
-    axes = ends(df, coarse.dims)
-    points = assign(df, coarse).select("pid", *[((F.col(a) + F.col(b)) / 2.0).alias(f"c{i}") for i, (a, b) in enumerate(axes)])
+    axes, want, bounds = ends(df, coarse.dims), PER_PART * each, coarse.cells
     d = len(axes)
+    points = assign(df, coarse).select("pid", *[((F.col(a) + F.col(b)) / 2.0).alias(f"c{i}") for i, (a, b) in enumerate(axes)])
+    sizes = points.groupBy(F.col("pid").alias("__p")).agg(F.count(F.lit(1)).alias("__n"))
+    taken = points.join(F.broadcast(sizes), F.col("pid") == F.col("__p")).where(F.rand(seed) < F.lit(float(want)) / F.col("__n"))  # one row a coarse cell
 
     def run(key, table):
         pts = np.stack([table.column(f"c{i}").to_numpy() for i in range(d)], axis=1)
         tree = Tree()
         build_rstar(tree, tree.add(), pts, np.ones(len(pts)), len(pts) / (each * (1 + min_ratio) / 2), min_ratio, {})
-        own = Partitioner("rstar", coarse.box, coarse.dims, True, tree.leaves, **tree.fields())
-        cells = own.cells
-        return pa.table({"pid": pa.array([key[0].as_py()] * len(cells), pa.int32()), "sub": pa.array(range(len(cells)), pa.int32()), "lo": pa.array([list(c[0]) for c in cells]), "hi": pa.array([list(c[1]) for c in cells])})
+        cells = Partitioner("rstar", coarse.box, coarse.dims, True, tree.leaves, **tree.fields()).cells
+        low, high = bounds[key[0].as_py()]
+        lo, hi = ([[f(x, y) for x, y in zip(c[k], own)] for c in cells] for k, own, f in ((0, low, max), (1, high, min)))
+        return pa.table({"pid": pa.array([key[0].as_py()] * len(cells), pa.int32()), "sub": pa.array(range(len(cells)), pa.int32()), "lo": pa.array(lo, pa.list_(pa.float64())), "hi": pa.array(hi, pa.list_(pa.float64()))})
 
-    return points.groupBy("pid").applyInArrow(run, "pid int, sub int, lo array<double>, hi array<double>")
+    return taken.groupBy("pid").applyInArrow(run, "pid int, sub int, lo array<double>, hi array<double>")
 
 
-def layout_of(df: DataFrame, p: Partitioner) -> Layout:
-    """True box, count and bytes of each partition of assigned rows: one row a partition reaches the driver."""
+def assign_refined(df: DataFrame, coarse: Partitioner, cells: DataFrame) -> DataFrame:
+    """Rows with `pid` of the coarse cell and `sub` of the fine one, by the cell that holds the centre.
+
+    Fine cells meet the rows of their coarse cell alone, by an equi-join on it.
+    """
+    axes = ends(df, coarse.dims)
+    single = Partitioner(coarse.kind, coarse.box, coarse.dims, False, coarse.parts, coarse.grid, coarse.axis, coarse.cut, coarse.left, coarse.right, coarse.pid, coarse.key)
+    placed = assign(df, single)
+    fine = cells.select(F.col("pid").alias("__p"), "sub", "lo", "hi")
+    cond = F.col("pid") == F.col("__p")
+    for i, (a, b) in enumerate(axes):
+        mid = (F.col(a) + F.col(b)) / 2.0
+        cond = cond & (mid >= F.col("lo")[i]) & (mid < F.col("hi")[i])
+    return placed.join(fine, cond).drop("__p", "lo", "hi")
+
+
+def stats_of(df: DataFrame, p: Partitioner, *by: Column) -> list:
+    """True box, count and bytes of each partition (and of each value of `by`): so many rows reach the driver."""
     axes = ends(df, p.dims)
     size = F.col("nbytes") if "nbytes" in df.columns else F.octet_length("geom") if "geom" in df.columns else F.lit(32)
-    rows = df.groupBy("pid").agg(F.count(F.lit(1)).alias("n"), F.sum(size).cast("long").alias("b"), F.array(*[F.min(a).cast("double") for a, _ in axes]).alias("lo"), F.array(*[F.max(b).cast("double") for _, b in axes]).alias("hi")).orderBy("pid").collect()
-    cells = p.cells
-    parts = tuple(Part(r.pid, tuple(r.lo), tuple(r.hi), r.n, r.b or 0, *cells[r.pid]) for r in rows)
+    return df.groupBy("pid", *by).agg(F.count(F.lit(1)).alias("n"), F.sum(size).cast("long").alias("b"), F.array(*[F.min(a).cast("double") for a, _ in axes]).alias("lo"), F.array(*[F.max(b).cast("double") for _, b in axes]).alias("hi")).orderBy("pid").collect()
+
+
+def layout_from(rows: list, p: Partitioner) -> Layout:
+    """The layout of partitions from their statistics; several rows of a partition are put together."""
+    cells, own = p.cells, {}
+    for r in rows:
+        own.setdefault(r.pid, []).append(r)
+    parts = tuple(Part(k, *(tuple(f(v) for v in zip(*(getattr(r, c) for r in rs))) for c, f in (("lo", min), ("hi", max))), sum(r.n for r in rs), sum(r.b or 0 for r in rs), *cells[k]) for k, rs in sorted(own.items()))
     fields = {k: getattr(p, k) for k in ("kind", "dims", "disjoint", "parts", "grid", "axis", "cut", "left", "right", "pid", "key")}
     return Layout(p.kind, p.dims, p.disjoint, parts, fields | {"lo": p.box.lo, "hi": p.box.hi})
 
 
+def layout_of(df: DataFrame, p: Partitioner) -> Layout:
+    """The layout of assigned rows: one row a partition reaches the driver."""
+    return layout_from(stats_of(df, p), p)
+
+
 def partitioner_of(layout: Layout) -> Partitioner:
     f = {k: tuple(v) if isinstance(v, list) else v for k, v in layout.partitioner.items()}
     return Partitioner(f["kind"], Box(f["lo"], f["hi"]), f["dims"], f["disjoint"], f["parts"], f["grid"], f["axis"], f["cut"], f["left"], f["right"], f["pid"], f["key"])
 
 
 def partition_spatially(df: DataFrame, p: Partitioner) -> DataFrame:
-    """Rows with pid, one task's rows of a partition together, along a Hilbert curve inside it."""
+    """Rows with pid, a task (and a file) for each partition, along a Hilbert curve inside it."""
     placed = assign(df, p)
     inner = Partitioner("hilbert", p.box, p.dims, False, 1)
-    return placed.withColumn("__h", curve(placed, inner, 8)).repartition(max(1, p.parts), "pid").sortWithinPartitions("pid", "__h").drop("__h")
-
-
-def local_index(df: DataFrame, p: Partitioner, row_group_bytes: int = 1 << 20):
-    """A writer of laid-out rows whose files hold many small row groups along a Hilbert curve: their
-    minima and maxima are the index that pushed comparisons read."""
-    return partition_spatially(df, p).write.option("parquet.block.size", row_group_bytes)
+    return placed.withColumn("__h", curve(placed, inner, 8)).repartitionById(max(1, p.parts), F.coalesce("pid", F.lit(0))).sortWithinPartitions("pid", "__h").drop("__h")
 
 
 # Quality
@@ -462,9 +482,11 @@ def partition_quality(layout: Layout, block: int | None = None) -> dict[str, flo
     side = hi - lo
     block = block or float(b.max())
     use = b / (np.ceil(b / block) * block)
-    overlap = 0.0
-    for i in range(len(parts) - 1):
-        both = np.minimum(hi[i], hi[i + 1 :]) - np.maximum(lo[i], lo[i + 1 :])
+    order = np.argsort(lo[:, 0], kind="stable")  # a box meets only those that start before it ends
+    first, last, overlap = lo[order], hi[order], 0.0
+    until = np.searchsorted(first[:, 0], last[:, 0])
+    for i, end in enumerate(until.tolist()):
+        both = np.minimum(last[i], last[i + 1 : end]) - np.maximum(first[i], first[i + 1 : end])
         overlap += float(np.prod(np.maximum(both, 0), axis=1).sum())
     with np.errstate(divide="ignore", invalid="ignore"):
         thin = np.where(side.min(axis=1) > 0, side.max(axis=1) / side.min(axis=1), np.nan)

@@ -50,7 +50,11 @@ def range_query(df: DataFrame, q: Box | bytes, *, layout: Layout | None = None,
     if strategy not in ("auto", "scan", "prune", "index"):
         raise ValueError(strategy)
     if layout and strategy != "scan":
-        out = out.where(F.col("pid").isin(overlapping(layout, q)))
+        hit = overlapping(layout, q)
+        if len(hit) <= 1000:
+            out = out.where(F.col("pid").isin(hit))
+        else:  # a list of very many partitions is a table
+            out = out.join(df.sparkSession.createDataFrame([(i,) for i in hit], "__hit int"), F.col("pid") == F.col("__hit"), "left_semi")
     out = out.where(box_predicate(q, dims, points))
     if layout:
         out = unreplicated(out, layout, q)
@@ -72,6 +76,14 @@ def range_dataset(spark: SparkSession, path: str, q: Box, dims: tuple[str, ...]
     return unreplicated(out, layout, q)
 
 
+def keep(df: DataFrame, layout: Layout | None = None) -> DataFrame:
+    """The rows in executors' memory as columns, sorted by box: Spark skips cached batches whose
+    minima and maxima a pushed comparison excludes. The caller unpersists it."""
+    first = "x0" if "x0" in df.columns else "x"
+    keys = (["pid"] if layout else []) + [first, first.replace("x", "y")]
+    return df.sortWithinPartitions(*keys).persist()
+
+
 def range_query_many(df: DataFrame, boxes: DataFrame, grid: tuple[int, int], box: Box) -> DataFrame:
     """(qid, record) for many boxes (qid, x0, y0, x1, y1) at once: both meet by cell."""
     b, (nx, ny), (wx, wy) = box_columns(df), grid, box.sides

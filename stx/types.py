@@ -74,6 +74,21 @@ class Layout:
     parts: tuple[Part, ...]
     partitioner: dict = field(default_factory=dict)
 
+    @property
+    def n(self) -> int:
+        return sum(p.n for p in self.parts)
+
+    @property
+    def nbytes(self) -> int:
+        return sum(p.nbytes for p in self.parts)
+
+    @property
+    def box(self) -> Box | None:
+        """The box of all records, on the first two axes."""
+        if not self.parts:
+            return None
+        return Box(tuple(min(p.lo[k] for p in self.parts) for k in (0, 1)), tuple(max(p.hi[k] for p in self.parts) for k in (0, 1)))
+
     def to_json(self) -> str:
         return json.dumps(asdict(self))
 
