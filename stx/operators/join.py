@@ -11,22 +11,28 @@ cells of every replicated side.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from stx.functions import geometry as G
 from stx.functions.sql import cell, st
+from stx.operators.dataset import open_parts, read_layout
 from stx.operators.partition import Partitioner, assign, build_partitioner, partitioner_of
-from stx.operators.synopsis import histogram, summarize
-from stx.plans.planner import JoinPlan, plan_join
+from stx.operators.synopsis import bloom_build, bloom_probe, histogram, summarize
+from stx.plans.planner import BROADCAST_BYTES, JoinPlan, plan_join
 from stx.types import BOX, Box, Layout, Summary, box_columns
 
 AXES = ("x", "y")
+#: Rows of a side that a task of a local join holds at once; fuller cells are dealt into blocks.
+CELL_ROWS = 200_000
+#: Pairs of partitions whose table is broadcast; beyond it they meet by a shuffle join.
+PAIR_ROWS = 1_000_000
 
 
 def prefixed(df: DataFrame, p: str) -> DataFrame:
@@ -199,21 +205,40 @@ def local_pairs(local: str, a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, n
     return sweep_pairs(a, b) if local == "sweep" else loop_pairs(a, b)
 
 
-def pair_in_cells(left: DataFrame, right: DataFrame, key: str, local: str, slack: float) -> DataFrame:
-    """Pairs of rows whose boxes meet and whose cell is the same."""
-    if local == "column":
+def spread_hot(left: DataFrame, right: DataFrame, key: str, most: int) -> tuple[DataFrame, DataFrame]:
+    """Both sides with `__i` and `__j`: cells of more than `most` rows on a side are dealt into blocks,
+    and each block of one side meets each of the other, so that a task holds one block of each."""
+    n = left.groupBy(F.col(f"l_{key}").alias("__hot")).agg(F.count(F.lit(1)).alias("__n"), F.lit(0).cast("long").alias("__m"))
+    m = right.groupBy(F.col(f"r_{key}").alias("__hot")).agg(F.lit(0).cast("long").alias("__n"), F.count(F.lit(1)).alias("__m"))
+    blocks = n.union(m).groupBy("__hot").agg(*[F.ceil(F.sum(c) / most).cast("int").alias(c) for c in ("__n", "__m")])
+    hot = blocks.where("(__n > 1 AND __m > 0) OR (__m > 1 AND __n > 0)").select("__hot", F.greatest("__n", F.lit(1)).alias("__n"), F.greatest("__m", F.lit(1)).alias("__m"))
+    out = []
+    for df, side, own, other, i, j in ((left, "l", "__n", "__m", "__i", "__j"), (right, "r", "__m", "__n", "__j", "__i")):
+        d = df.join(hot, F.col(f"{side}_{key}") == F.col("__hot"), "left")
+        d = d.withColumn(i, F.pmod(F.xxhash64(*[f"{side}_{c}" for c in ("fid", *BOX)]), F.coalesce(own, F.lit(1))).cast("int"))
+        out.append(d.withColumn(j, F.explode(F.sequence(F.lit(0), F.coalesce(other, F.lit(1)) - 1))).drop("__hot", "__n", "__m"))
+    return out[0], out[1]
+
+
+def pair_in_cells(left: DataFrame, right: DataFrame, key: str, local: str, slack: float, small: int | None = None) -> DataFrame:
+    """Pairs of rows whose boxes meet and whose cell is the same; `small` names a side (0 or 1) to broadcast."""
+    if local == "column" or small is not None:
+        left, right = (F.broadcast(d) if small == k else d for k, d in enumerate((left, right)))
         return left.join(right, (F.col(f"l_{key}") == F.col(f"r_{key}")) & boxes_touch(slack))
-    schema = T.StructType([*left.schema.fields, *right.schema.fields])
-    names = schema.fieldNames()
+    left, right = spread_hot(left, right, key, CELL_ROWS)
+    schema = T.StructType([*left.schema.fields, *right.drop("__i", "__j").schema.fields])
+    names, width = schema.fieldNames(), len(right.columns) - 2
 
     def run(a: pa.Table, b: pa.Table) -> pa.Table:
         p = np.stack([a.column(f"l_{c}").to_numpy() for c in BOX], axis=1)
         q = np.stack([b.column(f"r_{c}").to_numpy() for c in BOX], axis=1) + np.array([-slack, -slack, slack, slack])
         i, j = local_pairs(local, p, q)
         x, y = a.take(pa.array(i)), b.take(pa.array(j))
-        return pa.Table.from_arrays([*x.columns, *y.columns], names=names)
+        return pa.Table.from_arrays([*x.columns, *y.columns[:width]], names=names)
 
-    return left.groupBy(f"l_{key}").cogroup(right.groupBy(f"r_{key}")).applyInArrow(run, schema)
+    own = [right[c] for c in right.columns if c not in ("__i", "__j")]
+    right = right.select(*own, "__i", "__j")
+    return left.groupBy(f"l_{key}", "__i", "__j").cogroup(right.groupBy(f"r_{key}", "__i", "__j")).applyInArrow(run, schema).drop("__i", "__j")
 
 
 # The join
@@ -225,8 +250,8 @@ def partition_pairs(a: Layout, b: Layout) -> list[tuple[int, int]]:
     lo_b, hi_b = np.array([p.lo for p in b.parts]), np.array([p.hi for p in b.parts])
     if not len(lo_a) or not len(lo_b):
         return []
-    i, j = loop_pairs(np.hstack((lo_a[:, :2], hi_a[:, :2])), np.hstack((lo_b[:, :2], hi_b[:, :2])))
-    return [(a.parts[m].pid, b.parts[n].pid) for m, n in zip(i.tolist(), j.tolist())]
+    i, j = sweep_pairs(np.hstack((lo_a[:, :2], hi_a[:, :2])), np.hstack((lo_b[:, :2], hi_b[:, :2])))
+    return sorted((a.parts[m].pid, b.parts[n].pid) for m, n in zip(i.tolist(), j.tolist()))
 
 
 def replicated(layout: Layout | Partitioner, df: DataFrame) -> bool:
@@ -235,21 +260,26 @@ def replicated(layout: Layout | Partitioner, df: DataFrame) -> bool:
 
 
 def join_spatial(left: DataFrame, right: DataFrame, predicate: str = "intersects", *, strategy: str = "auto", layout_left: Layout | None = None, layout_right: Layout | None = None, refine: str = "auto", local: str = "column",
-                 dedup: str = "auto", distance: float = 0.0, grid: tuple[int, int] | None = None, threshold: int = 100, prefilter: bool = False, summaries: tuple[Summary, Summary] | None = None, box_only: bool | None = None, keep_geom: bool = True) -> DataFrame:
+                 dedup: str = "auto", distance: float = 0.0, grid: tuple[int, int] | None = None, threshold: int = 100, prefilter: bool = False, summaries: tuple[Summary, Summary] | None = None, box: Box | None = None, box_only: bool | None = None, keep_geom: bool = True, broadcast_bytes: int = BROADCAST_BYTES, skew_bytes: int = 1 << 30) -> DataFrame:
     """Pairs of records: columns l_* and r_*.
 
     Both inputs have fid and a box (or x, y). A `geom` column on both sides brings the exact test;
     without it, or with box_only, boxes decide. `dwithin` takes `distance`. Inputs with a layout carry
     its pid. `disjoint` is an anti-join of `intersects` for whoever wants it: `join_anti`.
+
+    Summaries are taken from the caller or by a scan of both sides. With a named strategy, `box` (an
+    extent that holds every meeting point, such as that of one side) spares the scans.
     """
-    slack = distance if predicate == "dwithin" else 0.0
+    slack = distance * (1 + 1e-9) if predicate == "dwithin" else 0.0  # a hair more for candidates: sums round otherwise than differences
     a, b = box_columns(left), box_columns(right)
+    if summaries is None and box is not None and strategy not in ("auto", "broadcast"):
+        summaries = (Summary(1, box, 0, 1, (0.0, 0.0)),) * 2
     sums = summaries or (summarize(a), summarize(b))
     skew = None
-    if strategy == "auto" and not (layout_left or layout_right) and min(s.nbytes for s in sums) > 1 << 30:
+    if strategy == "auto" and not (layout_left or layout_right) and min(s.nbytes for s in sums) > skew_bytes:
         h = histogram(a, (64, 64), sums[0].box).agg(F.max("w") / F.avg("w")).first()
         skew = float(h[0] or 1.0)
-    plan = plan_join(*sums, layout_left, layout_right, strategy=strategy, refine=refine, skew=skew, grid=grid, predicate=predicate, slack=slack)
+    plan = plan_join(*sums, layout_left, layout_right, strategy=strategy, refine=refine, skew=skew, grid=grid, broadcast_bytes=broadcast_bytes, predicate=predicate, slack=slack)
     has_geom = "geom" in a.columns or "geom" in b.columns
     if box_only is None:
         box_only = not has_geom
@@ -258,10 +288,10 @@ def join_spatial(left: DataFrame, right: DataFrame, predicate: str = "intersects
     pieces = False
     if not box_only:
         for side, wanted in enumerate(plan.quadsplit):
-            if wanted and plan.strategy not in ("index", "repartition"):
+            if wanted:
                 a, b = (split_pieces(a, threshold, keep_geom), b) if side == 0 else (a, split_pieces(b, threshold, keep_geom))
                 pieces = True
-    pairs = run_plan(plan, a, b, layout_left, layout_right, local, slack, prefilter, dedup)
+    pairs = run_plan(plan, a, b, layout_left, layout_right, local, slack, prefilter, dedup, sums)
     if not box_only:
         pairs = pairs.where(exact(predicate, distance))
     if predicate == "dwithin" and box_only:
@@ -276,7 +306,7 @@ def join_spatial(left: DataFrame, right: DataFrame, predicate: str = "intersects
     return pairs
 
 
-def run_plan(plan: JoinPlan, a: DataFrame, b: DataFrame, la: Layout | None, lb: Layout | None, local: str, slack: float, prefilter: bool, dedup: str) -> DataFrame:
+def run_plan(plan: JoinPlan, a: DataFrame, b: DataFrame, la: Layout | None, lb: Layout | None, local: str, slack: float, prefilter: bool, dedup: str, sums: tuple[Summary, Summary]) -> DataFrame:
     once = dedup != "distinct"
     if plan.strategy == "empty":
         return prefixed(a, "l_").limit(0).crossJoin(prefixed(b, "r_").limit(0))
@@ -293,9 +323,18 @@ def run_plan(plan: JoinPlan, a: DataFrame, b: DataFrame, la: Layout | None, lb:
     elif plan.cells == "rstar":
         cells = build_partitioner(a, "rstar", num_parts=max(16, plan.grid[0] * plan.grid[1]), box=wide)
     else:
-        n = plan.grid if plan.strategy == "grid" else (64, 64)
+        n = broadcast_grid(min(sums, key=lambda x: x.nbytes), wide) if plan.strategy == "broadcast" else plan.grid
         cells = Partitioner("grid", wide, AXES, True, n[0] * n[1], grid=tuple(n))
-    return merge_join(a, b, cells, local, slack, once, prefilter, small=plan.strategy == "broadcast")
+    small = None if plan.strategy != "broadcast" else int(sums[1].nbytes < sums[0].nbytes)
+    return merge_join(a, b, cells, local, slack, once, prefilter, small=small)
+
+
+def broadcast_grid(small: Summary, box: Box) -> tuple[int, int]:
+    """Cells for a broadcast side: about one a record, but so large that its records are copied twice each at most."""
+    side = max(1, min(256, math.isqrt(max(1, small.n))))
+    while side > 1 and math.prod(1 + s * side / (w or 1.0) for s, w in zip(small.mean_sides, box.sides)) > 2:
+        side //= 2
+    return side, side
 
 
 def place(df: DataFrame, cells: Partitioner, slack: float, inside: bool = True) -> DataFrame:
@@ -307,13 +346,13 @@ def place(df: DataFrame, cells: Partitioner, slack: float, inside: bool = True)
     return out.withColumns({c: F.col(f"__k{c}") for c in BOX}).drop(*[f"__k{c}" for c in BOX])
 
 
-def merge_join(a: DataFrame, b: DataFrame, cells: Partitioner, local: str, slack: float, once: bool, prefilter: bool = False, small: bool = False) -> DataFrame:
+def merge_join(a: DataFrame, b: DataFrame, cells: Partitioner, local: str, slack: float, once: bool, prefilter: bool = False, small: int | None = None) -> DataFrame:
     """Both sides in one set of disjoint cells; records outside the common extent go first."""
     p, q = place(a, cells, 0.0), place(b, cells, slack)
-    if prefilter:  # cells that the other side never uses
-        p = p.join(q.select("pid").distinct(), "pid", "left_semi")
+    if prefilter:  # a Bloom filter of the cells that the other side uses; its size follows the number of cells
+        p = bloom_probe(p, "pid", bloom_build(q.select("pid").distinct(), "pid", max(1, cells.parts)))
     p, q = prefixed(p, "l_"), prefixed(q, "r_")
-    pairs = pair_in_cells(p, q, "pid", local, slack)
+    pairs = pair_in_cells(p, q, "pid", local, slack, small)
     if once:
         pairs = in_cell(pairs, cells, "l_pid", reference(slack))
     return pairs.drop("l_pid", "r_pid")
@@ -329,10 +368,12 @@ def index_join(a: DataFrame, b: DataFrame, la: Layout, lb: Layout, local: str, s
         pairs = pair_in_cells(p, q, "pid", local, slack)
         return in_cell(pairs, la, "l_pid", reference()).drop("l_pid", "r_pid") if once else pairs.drop("l_pid", "r_pid")
     spark = a.sparkSession
-    grown = Layout(lb.kind, lb.dims, lb.disjoint, tuple(type(x)(x.pid, tuple(v - slack for v in x.lo), tuple(v + slack for v in x.hi), x.n, x.nbytes, x.cell_lo, x.cell_hi) for x in lb.parts), lb.partitioner)
-    meet = spark.createDataFrame([(i, j, n) for n, (i, j) in enumerate(partition_pairs(la, grown))], "i int, j int, task int")
-    p = p.join(F.broadcast(meet.select(F.col("i").alias("l_pid"), F.col("task").alias("l_task"))), "l_pid")
-    q = q.join(F.broadcast(meet.select(F.col("j").alias("r_pid"), F.col("task").alias("r_task"))), "r_pid")
+    grown = widened(lb, slack)
+    found = partition_pairs(la, grown)
+    meet = spark.createDataFrame([(i, j, n) for n, (i, j) in enumerate(found)], "i int, j int, task int")
+    hint = F.broadcast if len(found) <= PAIR_ROWS else (lambda d: d)
+    p = p.join(hint(meet.select(F.col("i").alias("l_pid"), F.col("task").alias("l_task"))), "l_pid")
+    q = q.join(hint(meet.select(F.col("j").alias("r_pid"), F.col("task").alias("r_task"))), "r_pid")
     pairs = pair_in_cells(p, q, "task", local, slack)
     if once and slack:  # the widened overlap need not lie in a cell of the right side
         return pairs.drop("l_pid", "r_pid", "l_task", "r_task").dropDuplicates(["l_fid", "r_fid"])
@@ -359,6 +400,26 @@ def repartition_join(a: DataFrame, b: DataFrame, la: Layout | None, lb: Layout |
     return (in_cell(pairs, cells, "l_pid", ref) if once else pairs).drop("l_pid", "r_pid")
 
 
+def join_datasets(spark: SparkSession, left: str, right: str, predicate: str = "intersects", **options) -> DataFrame:
+    """An index join of two saved datasets that opens only the files of partitions that meet.
+
+    The pairs of partitions come from the manifests alone; rows of a pair meet in one task.
+    """
+    la, lb = read_layout(spark, left), read_layout(spark, right)
+    slack = options.get("distance", 0.0) if predicate == "dwithin" else 0.0
+    found = partition_pairs(la, widened(lb, slack))
+    a, b = (open_parts(spark, path, sorted({x[k] for x in found})) for k, path in enumerate((left, right)))
+    sums = tuple(Summary(x.n, x.box, x.nbytes, x.n, (0.0, 0.0)) for x in (la, lb))
+    return join_spatial(a, b, predicate, strategy="index", layout_left=la, layout_right=lb, **{"summaries": sums, **options})
+
+
+def widened(layout: Layout, slack: float) -> Layout:
+    if not slack:
+        return layout
+    parts = tuple(type(x)(x.pid, tuple(v - slack for v in x.lo), tuple(v + slack for v in x.hi), x.n, x.nbytes, x.cell_lo, x.cell_hi) for x in layout.parts)
+    return Layout(layout.kind, layout.dims, layout.disjoint, parts, layout.partitioner)
+
+
 # Forms of the join
 
 
@@ -394,6 +455,24 @@ def observe_join(pairs: DataFrame, name: str = "join"):
     return pairs.observe(seen, F.count(F.lit(1)).alias("pairs")), seen
 
 
+def join_work(left: DataFrame, right: DataFrame, predicate: str = "intersects", **options) -> DataFrame:
+    """One row: candidates (pairs whose boxes meet, after duplicates are gone), tested, vertices of what is
+    tested (both sides, for each pair) and results. Geometries must be there on the left."""
+    boxes = join_spatial(left, right, predicate, box_only=True, **options)
+    points = [F.col(f"{s}_npts") if f"{s}_npts" in boxes.columns else F.lit(1) for s in ("l", "r")]
+    results = join_spatial(left, right, predicate, **options)
+    out = boxes.agg(F.count(F.lit(1)).alias("candidates"), F.sum(points[0] + points[1]).cast("long").alias("vertices"))
+    return out.crossJoin(results.agg(F.count(F.lit(1)).alias("results")))
+
+
+def duplicates_avoided(left: DataFrame, right: DataFrame, cells: Partitioner) -> DataFrame:
+    """One row: pairs met in cells with their repeats, and pairs kept by the reference point."""
+    a, b = prefixed(place(box_columns(left), cells, 0.0), "l_"), prefixed(place(box_columns(right), cells, 0.0), "r_")
+    met = pair_in_cells(a, b, "pid", "column", 0.0)
+    kept = in_cell(met, cells, "l_pid", reference())
+    return met.agg(F.count(F.lit(1)).alias("met")).crossJoin(kept.agg(F.count(F.lit(1)).alias("kept")))
+
+
 def replication_factor(df: DataFrame, cells: Partitioner) -> float:
     n = df.count()
     return assign(box_columns(df), cells).count() / n if n else 1.0

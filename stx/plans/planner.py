@@ -56,6 +56,8 @@ def plan_join(left: Summary, right: Summary, layout_left: Layout | None = None,
             raise ValueError("an index join needs both inputs laid out")
         if name == "repartition" and not (layout_left or layout_right):
             raise ValueError("a repartition join needs one input laid out")
+        if name == "broadcast" and min(left.nbytes, right.nbytes) > broadcast_bytes:
+            return made("grid", f"the smaller side has {min(left.nbytes, right.nbytes)} bytes: too many to broadcast")
         return made(name, "named by the caller", cells=cells or "grid")
     if min(left.nbytes, right.nbytes) <= broadcast_bytes:
         return made("broadcast", "the smaller side fits in memory")
