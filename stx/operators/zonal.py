@@ -1,7 +1,7 @@
 """Zonal statistics: min, max, sum and count of the pixels whose centre lies in each zone.
 
-Zones and raster tiles meet by cell of their boxes; a scan line runs over the rows of each tile that a
-zone meets, and only partial results of (zone, tile) are shuffled. Two baselines give the same answer:
+Zones are brought to the raster tiles that their boxes meet; a scan line runs over the rows of each tile
+that a zone meets, and only partial results of (zone, tile) are shuffled. Two baselines give the same answer:
 a point-in-polygon join of exploded pixels, and a mask of every tile.
 """
 
@@ -11,12 +11,17 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from stx.functions import geometry as G
 from stx.functions.sql import st
-from stx.operators.join import join_spatial
+from stx.operators.join import broadcast_grid, join_spatial, merge_join, prefixed
+from stx.operators.partition import Partitioner
+from stx.operators.synopsis import summarize
+from stx.plans.planner import BROADCAST_BYTES
+from stx.types import BOX
 
 PARTIAL = "zid long, mn double, mx double, sm double, sq double, cnt long"
 
@@ -53,22 +58,29 @@ def mask_of(polys, x0, y0, dx, dy, width, height) -> np.ndarray:
 
 
 def partials(strategy: str, all_touched: bool = False):
+    """Partial results of (zone, tile) rows; pixels stay flat arrays, and zones are parsed once in a batch."""
     names = [c.split()[0] for c in PARTIAL.split(", ")]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            rows = []
-            for zid, wkb, x0, y0, dx, dy, w, h, nodata, pixels in zip(*(c.to_pylist() for c in b.columns)):
-                v, polys = np.array(pixels, float).reshape(h, w), G.from_wkb(wkb).polys
+            rows, known = [], {}
+            pixels = b.column(9)
+            flat = pixels.flatten().to_numpy(zero_copy_only=False)  # nulls come as NaN
+            ends = np.cumsum(np.concatenate(([0], pc.fill_null(pc.list_value_length(pixels), 0).to_numpy(zero_copy_only=False))))
+            for n, (zid, wkb, x0, y0, dx, dy, w, h, nodata) in enumerate(zip(*(c.to_pylist() for c in b.columns[:9]))):
+                if ends[n + 1] - ends[n] != w * h:
+                    continue  # a tile without pixels
+                v = flat[ends[n] : ends[n + 1]].reshape(h, w)
+                zone = known[wkb] if wkb in known else known.setdefault(wkb, G.from_wkb(wkb))
                 if all_touched:
-                    zone = G.from_wkb(wkb)
                     hit = np.array([[G.intersects(zone, G.box_geom(x0 + c * dx, y0 + r * dy, x0 + (c + 1) * dx, y0 + (r + 1) * dy)) for c in range(w)] for r in range(h)])
                     x = v[hit]
                 elif strategy == "mask":
-                    x = v[mask_of(polys, x0, y0, dx, dy, w, h)]
+                    x = v[mask_of(zone.polys, x0, y0, dx, dy, w, h)]
                 else:
-                    runs = [v[r, lo:hi] for r, lo, hi in scan_runs(polys, x0, y0, dx, dy, w, h)]
+                    runs = [v[r, lo:hi] for r, lo, hi in scan_runs(zone.polys, x0, y0, dx, dy, w, h)]
                     x = np.concatenate(runs) if runs else np.empty(0)
+                x = x.astype(float)
                 x = x[~np.isnan(x)] if nodata is None else x[(x != nodata) & ~np.isnan(x)]
                 if len(x):
                     rows.append((zid, x.min(), x.max(), x.sum(), (x * x).sum(), len(x)))
@@ -79,7 +91,27 @@ def partials(strategy: str, all_touched: bool = False):
     return run
 
 
-def zonal_stats(zones: DataFrame, tiles: DataFrame, strategy: str = "scanline", *, keep_empty: bool = False, all_touched: bool = False, **join) -> DataFrame:
+def zone_tiles(zones: DataFrame, tiles: DataFrame, most_bytes: int = BROADCAST_BYTES, **join) -> DataFrame:
+    """Zones beside the tiles that their boxes meet, pixels included.
+
+    Zones are brought to the tiles. Where their counted bytes allow, they are broadcast in cells and
+    tiles stay where they are read. Otherwise boxes and ids alone meet, and the zones of a tile reach
+    it by its id: each tile's pixels are then shuffled once, never a copy for each cell.
+    """
+    z, t = zones.select("fid", "geom", *BOX), tiles.select("fid", *BOX, "dx", "dy", "width", "height", "nodata", "pixels")
+    size = summarize(z)
+    if size.box is None:
+        return prefixed(z, "l_").join(prefixed(t, "r_"), F.lit(False))
+    if size.nbytes + 64 * size.n <= most_bytes:
+        n = broadcast_grid(size, size.box)
+        cells = Partitioner("grid", size.box, ("x", "y"), True, n[0] * n[1], grid=n)
+        return merge_join(z, t, cells, "column", 0.0, True, small=0)
+    pairs = join_spatial(z.drop("geom"), t.select("fid", *BOX), box_only=True, box=size.box, **{"strategy": "grid", "grid": (64, 64), **join}).select(F.col("l_fid").alias("zone"), F.col("r_fid").alias("tile"))
+    met = pairs.join(prefixed(z, "l_"), F.col("zone") == F.col("l_fid"))
+    return prefixed(t, "r_").join(met, F.col("r_fid") == F.col("tile")).drop("zone", "tile")
+
+
+def zonal_stats(zones: DataFrame, tiles: DataFrame, strategy: str = "scanline", *, keep_empty: bool = False, all_touched: bool = False, most_bytes: int = BROADCAST_BYTES, **join) -> DataFrame:
     """(zid, min, max, sum, cnt, avg, std) of the pixels in each zone.
 
     zones: fid, geom and box columns; tiles: tile columns (`nodata` optional). Zones without a pixel
@@ -99,7 +131,7 @@ def zonal_stats(zones: DataFrame, tiles: DataFrame, strategy: str = "scanline",
         pairs = pairs.where(half_open())
         part = pairs.groupBy(zid).agg(F.min(v).alias("mn"), F.max(v).alias("mx"), F.sum(v).alias("sm"), F.sum(v * v).alias("sq"), F.count(F.lit(1)).alias("cnt"))
     else:
-        pairs = join_spatial(zones.select("fid", "geom", "x0", "y0", "x1", "y1"), t.select("fid", "x0", "y0", "x1", "y1", "dx", "dy", "width", "height", "nodata", "pixels"), box_only=True, **join)
+        pairs = zone_tiles(zones, t, most_bytes, **join)
         rows = pairs.select(F.col("l_fid"), "l_geom", "r_x0", "r_y0", "r_dx", "r_dy", "r_width", "r_height", "r_nodata", "r_pixels")
         part = rows.mapInArrow(partials(strategy, all_touched), PARTIAL)
     out = part.groupBy("zid").agg(F.min("mn").alias("min"), F.max("mx").alias("max"), F.sum("sm").alias("sum"), F.sum("sq").alias("sq"), F.sum("cnt").alias("cnt"))
