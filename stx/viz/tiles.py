@@ -22,6 +22,8 @@ from stx.functions.sql import cell
 from stx.types import Box, box_columns
 
 TILE = 256
+#: Levels that one aggregation rolls up, and wanted tiles that are broadcast at most.
+STEPS, HEAVY_ROWS = 3, 200_000
 LIMIT = 85.05112877980659
 
 
@@ -96,6 +98,14 @@ def plot_image(df: DataFrame, w: int, h: int, path: str | None = None, box: Box
     return out
 
 
+def drawn_pixels(image: bytes) -> int:
+    """How many pixels of one of our pictures are not transparent."""
+    w, h = struct.unpack(">II", image[16:24])
+    n = struct.unpack(">I", image[33:37])[0]
+    rows = np.frombuffer(zlib.decompress(image[41 : 41 + n]), np.uint8).reshape(h, 1 + 2 * w)
+    return int((rows[:, 2::2] > 0).sum())
+
+
 def client_features(df: DataFrame, limit: int = 10_000) -> list[str]:
     """A small result as JSON lines for a browser to draw."""
     return df.limit(limit).toJSON().collect()
@@ -108,7 +118,7 @@ def unit(df: DataFrame, box: Box, mercator: bool = False) -> DataFrame:
     """Points with u, v in the unit square; v grows downward, as tiles count."""
     if mercator:
         lat = F.radians("y")
-        v = (F.lit(1.0) - F.ln(F.tan(lat / 2 + F.lit(np.pi / 4))) / F.lit(np.pi)) / 2
+        v = F.round((F.lit(1.0) - F.ln(F.tan(lat / 2 + F.lit(np.pi / 4))) / F.lit(np.pi)) / 2, 12)  # a tile edge is an edge whatever the last digits of tan and ln
         return df.where((F.abs("y") <= LIMIT) & (F.abs("x") <= 180.0)).withColumns({"u": (F.col("x") + 180.0) / 360.0, "v": v})
     return df.withColumns({"u": (F.col("x") - box.lo[0]) / box.sides[0], "v": (F.col("y") - box.lo[1]) / box.sides[1]}).where("u >= 0 AND u <= 1 AND v >= 0 AND v <= 1")
 
@@ -132,19 +142,63 @@ def tile_classes(counts: DataFrame, threshold: int) -> DataFrame:
     return c.select("z", "x", "y", "n", kind.alias("class"))
 
 
+def places(u: DataFrame, heavy: DataFrame, top: int, most: int = HEAVY_ROWS) -> DataFrame:
+    """The points with `d`, the deepest level whose tile of them is wanted; points of no such tile go.
+
+    Wanted tiles nest, so one look at each level settles it: a broadcast join of that level's tiles
+    where their counted number allows, else one shuffle join of the points' tiles at the deepest level.
+    """
+    n = 1 << top
+    at = u.withColumns({"tx": cell(F.col("u"), 0.0, 1.0 / n, n), "ty": cell(F.col("v"), 0.0, 1.0 / n, n)})
+    if heavy.count() <= most:
+        at = at.withColumn("d", F.lit(-1))
+        for z in range(top + 1):
+            level = heavy.where(F.col("z") == z).select(F.col("x").alias("hx"), F.col("y").alias("hy"))
+            here = (F.shiftright("tx", top - z) == F.col("hx")) & (F.shiftright("ty", top - z) == F.col("hy"))
+            at = at.join(F.broadcast(level), here, "left").withColumn("d", F.when(F.col("hx").isNotNull(), z).otherwise(F.col("d"))).drop("hx", "hy")
+        return at.where("d >= 0").drop("tx", "ty")
+    shift = F.lit(top) - F.col("z")
+    tiles = at.select("tx", "ty").distinct().withColumn("z", F.explode(F.sequence(F.lit(0), F.lit(top))))
+    tiles = tiles.withColumns({"x": F.call_function("shiftright", F.col("tx"), shift), "y": F.call_function("shiftright", F.col("ty"), shift)})
+    deep = tiles.join(heavy.select("z", "x", "y"), ["z", "x", "y"], "left_semi").groupBy("tx", "ty").agg(F.max("z").alias("d"))
+    return at.join(deep, ["tx", "ty"]).drop("tx", "ty")
+
+
+def pixels(placed: DataFrame, zooms: int, size: int = TILE) -> DataFrame:
+    """(z, gx, gy, n): records by pixel of each level from 0 to each record's own depth `d`.
+
+    Each record is counted once, at its depth; STEPS levels at a time, counts then roll up by four, so
+    that the work above the deepest level is a fraction of it.
+    """
+    side = F.call_function("shiftleft", F.lit(size), F.col("d"))
+    gx, gy = (F.least(F.floor(F.col(c) * side), side - 1).cast("int") for c in ("u", "v"))
+    base = placed.groupBy("d", gx.alias("gx"), gy.alias("gy")).agg(F.count(F.lit(1)).alias("n"))
+    out, carry, high = [], None, zooms
+    while high >= 0:
+        low = max(0, high - STEPS + 1)
+        rows = base.where(F.col("d").between(low, high))
+        rows = rows if carry is None else rows.union(carry.select(F.lit(high).alias("d"), F.shiftright("gx", 1).alias("gx"), F.shiftright("gy", 1).alias("gy"), "n"))
+        rows = rows.withColumn("z", F.explode(F.sequence(F.lit(low), F.col("d"))))
+        up = F.col("d") - F.col("z")
+        rows = rows.groupBy("z", F.call_function("shiftright", F.col("gx"), up).alias("gx"), F.call_function("shiftright", F.col("gy"), up).alias("gy")).agg(F.sum("n").alias("n"))
+        out.append(rows)
+        carry, high = rows.where(F.col("z") == low), low - 1
+    whole = out[0]
+    for rows in out[1:]:
+        whole = whole.union(rows)
+    return whole
+
+
 def render(df: DataFrame, wanted: DataFrame | None, zooms: int, box: Box, mercator: bool = False, style: str = "heat", size: int = TILE) -> DataFrame:
     """(z, x, y, png) of the wanted tiles (all with records, if none are named).
 
-    Records are counted by pixel of each level before tiles are put together, so that a tile's task
-    reads size * size rows at most, however many records it holds.
+    Wanted tiles must nest: the parent of each is wanted too. Records are counted by pixel before
+    tiles are put together, so that a tile's task reads size * size rows at most, however many
+    records it holds.
     """
-    u = unit(df, box, mercator).withColumn("z", F.explode(F.sequence(F.lit(0), F.lit(zooms))))
-    side = F.call_function("shiftleft", F.lit(size), F.col("z"))
-    gx, gy = (F.least(F.floor(F.col(c) * side), side - 1).cast("int") for c in ("u", "v"))
-    px = u.select("z", gx.alias("gx"), gy.alias("gy")).withColumns({"x": F.floor(F.col("gx") / size).cast("int"), "y": F.floor(F.col("gy") / size).cast("int")})
-    if wanted is not None:
-        px = px.join(wanted.select("z", "x", "y"), ["z", "x", "y"], "left_semi")
-    px = px.groupBy("z", "x", "y", (F.col("gx") % size).alias("i"), (F.col("gy") % size).alias("j")).agg(F.count(F.lit(1)).alias("n"))
+    u = unit(df, box, mercator)
+    placed = u.withColumn("d", F.lit(zooms)) if wanted is None else places(u, wanted, zooms)
+    px = pixels(placed, zooms, size).select("z", F.floor(F.col("gx") / size).cast("int").alias("x"), F.floor(F.col("gy") / size).cast("int").alias("y"), (F.col("gx") % size).alias("i"), (F.col("gy") % size).alias("j"), "n")
 
     def run(key, t):
         canvas = np.zeros((size, size))
@@ -160,17 +214,28 @@ def pyramid_full(df: DataFrame, zooms: int, box: Box, mercator: bool = False) ->
 
 
 def build_tiles(df: DataFrame, zooms: int, folder: str, box: Box, threshold: int = 10_000, mercator: bool = False) -> dict[str, int]:
-    """The adaptive index: pictures of image tiles, and the records laid out for all others."""
+    """The adaptive index: pictures of image tiles, and the records laid out for all others.
+
+    Classes are written once (shallow tiles are only counted); levels below the deepest image tile
+    cost nothing more, and a record is counted at its own deepest image tile alone.
+    """
+    from pyspark.sql import Observation
+
     from stx.operators.dataset import save_dataset
     from stx.operators.partition import build_partitioner
 
+    spark, seen = df.sparkSession, Observation("tiles")
+    kinds = ("image", "data", "shallow")
     classes = tile_classes(tile_counts(df, zooms, box, mercator), threshold)
-    heavy = classes.where("class = 'image'").select("z", "x", "y")
-    render(df, heavy, zooms, box, mercator).write.mode("overwrite").parquet(f"{folder}/images")
+    classes = classes.observe(seen, *[F.count_if(F.col("class") == k).alias(k) for k in kinds])
+    classes.where("class <> 'shallow'").write.mode("overwrite").parquet(f"{folder}/classes")
+    heavy = spark.read.schema(classes.schema).parquet(f"{folder}/classes").where("class = 'image'").select("z", "x", "y")
+    top = heavy.agg(F.max("z")).first()[0]
+    render(df if top is not None else df.limit(0), heavy, top or 0, box, mercator).write.mode("overwrite").parquet(f"{folder}/images")
     laid = unit(df, box, mercator)
     part = build_partitioner(laid, "rstar", num_parts=max(1, min(4096, laid.count() // max(1, threshold))), dims=("u", "v"))
     save_dataset(laid, part, f"{folder}/data")
-    return {r["class"]: r["count"] for r in classes.groupBy("class").count().collect()}
+    return {k: n for k, n in seen.get.items() if n}
 
 
 def get_tile(spark: SparkSession, folder: str, z: int, x: int, y: int, size: int = TILE) -> bytes | None:
