@@ -2,16 +2,20 @@
 
 from __future__ import annotations
 
+from functools import partial
+
 from pyspark.sql import functions as F
 
 from stx.fixtures import table, view
 from stx.functions.sql import st
-from stx.operators import dataset, selector
+from stx.operators import dataset, join, localindex, selector
 from stx.operators import partition as P
+from stx.operators import range as ranges
 from stx.queries import WORLD, lines, query
 from stx.session import scratch
 from stx.sources import formats, geojson, shapefile
 from stx.streaming import stream
+from stx.types import Box
 
 
 @query("scan_points_count", "SELECT count(*)::BIGINT AS n, min(x) AS x_min, max(x) AS x_max, min(y) AS y_min, max(y) AS y_max FROM pts_l", "pts_l")
@@ -100,15 +104,55 @@ def layout_roundtrip(spark, sf):
     return back.agg(F.lit(n).cast("long").alias("n"), F.round(F.sum("x"), 3).alias("sx"), F.round(F.sum("y"), 3).alias("sy"))
 
 
-@query("range_dataset", "SELECT l_orderkey, l_linenumber, l_partkey FROM pts_l WHERE x BETWEEN 10 AND 30 AND y BETWEEN 20 AND 40", "pts_l")
-def range_dataset(spark, sf):
-    from stx.operators.range import range_dataset as run
-    from stx.types import Box
+RANGE = "SELECT l_orderkey, l_linenumber, l_partkey FROM pts_l WHERE x BETWEEN 10 AND 30 AND y BETWEEN 20 AND 40"
+BOX_Q = Box.of(10, 20, 30, 40)
 
-    df = view(spark, sf, "pts_l")
+
+def saved(spark, df, kind, parts=12, **options):
     folder = scratch(spark, "layout")
-    dataset.save_dataset(df, P.build_partitioner(df, "rstar", num_parts=12), folder)
-    return run(spark, folder, Box.of(10, 20, 30, 40)).select("l_orderkey", "l_linenumber", "l_partkey")
+    dataset.save_dataset(df, P.build_partitioner(df, kind, num_parts=parts, **options), folder)
+    return folder
+
+
+@query("range_dataset", RANGE, "pts_l")
+def range_dataset(spark, sf):
+    """A range query on saved files: those of other partitions are not opened."""
+    return ranges.range_dataset(spark, saved(spark, view(spark, sf, "pts_l"), "rstar"), BOX_Q).select("l_orderkey", "l_linenumber", "l_partkey")
+
+
+def range_trees(spark, sf, kind, key):
+    folder = saved(spark, view(spark, sf, "pts_l"), kind, key=key)
+    localindex.write_trees(spark, folder)
+    return localindex.range_by_trees(spark, folder, BOX_Q).select("l_orderkey", "l_linenumber", "l_partkey")
+
+
+#: A balanced layout, and a hash layout as key-partitioned stores have it, each with a stored R-tree in every partition.
+query("range_index", RANGE, "pts_l")(partial(range_trees, kind="rstar", key="fid"))
+query("range_index_hash", RANGE, "pts_l")(partial(range_trees, kind="hash", key="l_orderkey"))
+
+
+@query("range_replicas", "SELECT fid FROM box_p WHERE x0 <= 60 AND x1 >= 5 AND y0 <= 60 AND y1 >= 5", "box_p")
+def range_replicas(spark, sf):
+    """Boxes copied to every cell that they meet come back once, from files and from trees alike."""
+    folder = saved(spark, view(spark, sf, "box_p"), "rstar", 9)
+    localindex.write_trees(spark, folder)
+    q = Box.of(5, 5, 60, 60)
+    a, b = (f(spark, folder, q).select("fid") for f in (ranges.range_dataset, localindex.range_by_trees))
+    return a.join(b.withColumnRenamed("fid", "other"), F.col("fid") == F.col("other"), "full").select(F.when(F.col("fid") == F.col("other"), F.col("fid")).alias("fid"))
+
+
+@query("range_cached", RANGE, "pts_l")
+def range_cached(spark, sf):
+    """The same on rows that are kept in memory as columns."""
+    kept = ranges.keep(view(spark, sf, "pts_l"))
+    return ranges.range_query(kept, BOX_Q).select("l_orderkey", "l_linenumber", "l_partkey")
+
+
+@query("join_files", "SELECT box_p.fid AS l_fid, pts_o.fid AS r_fid FROM box_p JOIN pts_o ON x BETWEEN x0 AND x1 AND y BETWEEN y0 AND y1", "box_p pts_o")
+def join_files(spark, sf):
+    """Two saved datasets of different layouts: only files of partitions that meet are opened."""
+    a, b = saved(spark, view(spark, sf, "box_p"), "rstar", 9), saved(spark, view(spark, sf, "pts_o"), "str", 9)
+    return join.join_datasets(spark, a, b).select("l_fid", "r_fid")
 
 
 @query("stream_hist", "SELECT strftime(date_trunc('day', t), '%Y-%m-%d') AS day, least(floor(x / 5e0), 19)::INT AS cx, least(floor(y / 5e0), 19)::INT AS cy, count(*)::BIGINT AS w FROM pts_e WHERE x BETWEEN 0 AND 100 AND y BETWEEN 0 AND 100 GROUP BY 1, 2, 3", "pts_e")
@@ -118,12 +162,12 @@ def stream_hist(spark, sf):
     return out.select(F.date_format("start", "yyyy-MM-dd").alias("day"), "cx", "cy", "w")
 
 
-@query("stream_trajectories", "SELECT user_id, count(*)::BIGINT AS n FROM pts_e GROUP BY 1", "pts_e")
+@query("stream_trajectories", "WITH s AS (SELECT user_id, sqrt((x - lag(x) OVER w) * (x - lag(x) OVER w) + (y - lag(y) OVER w) * (y - lag(y) OVER w)) AS d FROM pts_e WINDOW w AS (PARTITION BY user_id ORDER BY t, fid)) SELECT user_id, count(*)::BIGINT AS n, round(coalesce(sum(d), 0), 4) AS length FROM s GROUP BY 1", "pts_e")
 def stream_trajectories(spark, sf):
-    """Path lengths by user from a stateful operator; the stream's rows are all counted."""
+    """Path lengths by user from a stateful operator, with the number of points."""
     spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
     out = stream.run_now(stream.stream_trajectories(stream.event_stream(spark, sf)), scratch(spark, "stream"), "update")
-    return out.groupBy("user_id").agg(F.max("n").alias("n"))
+    return out.groupBy("user_id").agg(F.max("n").alias("n"), F.round(F.max_by("length", "n"), 4).alias("length"))
 
 
 @query("selector_eval")

@@ -29,15 +29,9 @@ def interval_join(left: DataFrame, right: DataFrame, t: str, start: str, end: st
 
 
 def register(query) -> None:
-    @query("asof_last_event", "SELECT o_orderkey AS fid, (SELECT max_by(e.event_id, (e.ts, e.event_id)) FROM events e WHERE e.user_id = o.o_custkey % 100 AND e.ts <= o.o_orderdate + INTERVAL 10500 DAY) IS NOT NULL AS has_event FROM orders o WHERE o_orderkey % 50 = 0")
+    @query("asof_last_event", "SELECT o_orderkey AS fid, e.event_id FROM orders o ASOF LEFT JOIN (SELECT user_id, ts, max(event_id) AS event_id FROM events GROUP BY 1, 2) e ON o.o_custkey % 100 = e.user_id AND o.o_orderdate + INTERVAL 10500 DAY >= e.ts")
     def asof_last_event(spark, sf):
-        o = table(spark, sf, "orders").where("o_orderkey % 50 = 0").select("o_orderkey", (F.col("o_custkey") % 100).alias("k"), (F.col("o_orderdate") + F.expr("INTERVAL 10500 DAY")).alias("at"))
-        e = table(spark, sf, "events").select("user_id", "ts", "event_id")
-        return asof_join(o, e, "k", "user_id", "at", "ts", "event_id").select(F.col("o_orderkey").alias("fid"), F.col("event_id").isNotNull().alias("has_event"))
-
-    @query("asof_last_event_all", "SELECT o_orderkey AS fid, e.event_id FROM orders o ASOF LEFT JOIN (SELECT user_id, ts, max(event_id) AS event_id FROM events GROUP BY 1, 2) e ON o.o_custkey % 100 = e.user_id AND o.o_orderdate + INTERVAL 10500 DAY >= e.ts")
-    def asof_last_event_all(spark, sf):
-        """Every order with the event itself."""
+        """Every order with the last event of its user at or before its time."""
         o = table(spark, sf, "orders").select("o_orderkey", (F.col("o_custkey") % 100).alias("k"), (F.col("o_orderdate") + F.expr("INTERVAL 10500 DAY")).alias("at"))
         e = table(spark, sf, "events").select("user_id", "ts", "event_id")
         return asof_join(o, e, "k", "user_id", "at", "ts", "event_id").select(F.col("o_orderkey").alias("fid"), "event_id")

@@ -190,13 +190,18 @@ def estimate_join(h1: DataFrame, h2: DataFrame, sides1: tuple[float, float], sid
     return float(r[0] or 0.0)
 
 
-def cluster(h: DataFrame, k: int, iters: int = 20, seed: int = 0) -> list[tuple[float, float, float]]:
-    """Weighted k-means over histogram cells (their number is the grid's): centres and weights."""
+def cluster(h: DataFrame, k: int, iters: int = 20, seed: int = 0, start: list[tuple[float, float]] | None = None) -> list[tuple[float, float, float]]:
+    """Weighted k-means over histogram cells (their number is the grid's): centres and weights.
+
+    Centres begin at `start`, or are drawn one by one away from those before; ties go to the first.
+    """
     rows = h.orderBy("cx", "cy").collect()
-    p, w = np.array([(r.cx + 0.5, r.cy + 0.5) for r in rows]), np.array([float(r.w) for r in rows])
+    p, w = np.array([(r.cx + 0.5, r.cy + 0.5) for r in rows]).reshape(-1, 2), np.array([float(r.w) for r in rows])
+    if not len(p):
+        return []
     rng = np.random.default_rng(seed)
-    centres = p[[rng.choice(len(p), p=w / w.sum())]]
-    while len(centres) < min(k, len(p)):
+    centres = np.array(start, float) if start else p[[rng.choice(len(p), p=w / w.sum())]]
+    while not start and len(centres) < min(k, len(p)):
         d = ((p[:, None] - centres[None]) ** 2).sum(axis=2).min(axis=1) * w
         centres = np.vstack((centres, p[rng.choice(len(p), p=d / d.sum())]))
     for _ in range(iters):
@@ -206,10 +211,30 @@ def cluster(h: DataFrame, k: int, iters: int = 20, seed: int = 0) -> list[tuple[
     return [(float(c[0]), float(c[1]), float(w[own == i].sum())) for i, c in enumerate(centres)]
 
 
+def spread_of(h: DataFrame, centres: list[tuple[float, float]]) -> float:
+    """Weighted squared distance of all cells from their nearest centre."""
+    near = F.least(*[(F.col("cx") + 0.5 - x) * (F.col("cx") + 0.5 - x) + (F.col("cy") + 0.5 - y) * (F.col("cy") + 0.5 - y) for x, y in centres], F.lit(float("inf")))
+    return float(h.agg(F.sum(F.col("w") * near)).first()[0] or 0.0)
+
+
 def distinct_keys(df: DataFrame, key: str) -> DataFrame:
     return df.agg(F.approx_count_distinct(key).alias("n"))
 
 
+def distinct_sketch(df: DataFrame, key: str, by: list[str] = (), bits: int = 12) -> DataFrame:
+    """A mergeable sketch of the distinct keys of each group; `distinct_of` merges and reads them."""
+    return df.groupBy(*by).agg(F.hll_sketch_agg(key, F.lit(bits)).alias("sketch"))
+
+
+def distinct_of(sketches: DataFrame, by: list[str] = ()) -> DataFrame:
+    return sketches.groupBy(*by).agg(F.hll_sketch_estimate(F.hll_union_agg("sketch")).alias("n"))
+
+
+def frequency_sketch(df: DataFrame, key: str, eps: float = 0.001, confidence: float = 0.99, seed: int = 1) -> DataFrame:
+    """A count-min sketch of a key, as bytes: one small row."""
+    return df.agg(F.count_min_sketch(F.col(key), F.lit(eps), F.lit(confidence), F.lit(seed)).alias("sketch"))
+
+
 def quantiles(df: DataFrame, column: str, shares: list[float], accuracy: int = 10_000) -> DataFrame:
     return df.agg(F.percentile_approx(column, shares, accuracy).alias("q"))
 

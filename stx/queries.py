@@ -66,7 +66,8 @@ PER_ZONE = "SELECT zid::BIGINT AS zid, count(*)::BIGINT AS n FROM box_n JOIN pts
 
 @query("points_per_zone", PER_ZONE, "box_n pts_l")
 def points_per_zone(spark, sf):
-    pairs = join.join_count(zones(spark, sf), numbered(view(spark, sf, "pts_l").select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice", "x", "y")), strategy="grid", grid=(16, 16))
+    z = zones(spark, sf)
+    pairs = join.join_count(z, numbered(view(spark, sf, "pts_l").select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice", "x", "y")), strategy="grid", grid=(16, 16), box=synopsis.summarize(z).box)
     return pairs.select(F.col("l_fid").alias("zid"), "n")
 
 
@@ -75,6 +76,8 @@ def points_per_zone_orders(spark, sf):
     return join.join_count(diamonds(spark, sf), view(spark, sf, "pts_o"), strategy="grid", grid=(32, 32)).select(F.col("l_fid").alias("zid"), "n")
 
 
+#: The cell of a coordinate in a grid of n cells over the world, at its edges too.
+CELLS_SQL = "least(greatest(floor({v} / (1e2 / {n})), 0), {n} - 1)"
 SAME = "SELECT box_p.fid AS l_fid, pts_o.fid AS r_fid FROM box_p JOIN pts_o ON x BETWEEN x0 AND x1 AND y BETWEEN y0 AND y1"
 
 
@@ -125,7 +128,7 @@ def lines(spark, sf) -> DataFrame:
 def join_lines_boxes_count(spark, sf):
     """Segments against boxes: after the box test, a box is met iff its corners lie on both sides of the line."""
     a, b = lines(spark, sf).drop("geom"), view(spark, sf, "box_p")
-    pairs = join.join_spatial(a, b, strategy="grid", grid=(64, 64))
+    pairs = join.join_spatial(a, b, strategy="grid", grid=(64, 64), box=synopsis.summarize(b).box)
     dx, dy = F.col("l_bx") - F.col("l_ax"), F.col("l_b_y") - F.col("l_ay")
     c = [dx * (F.col(f"r_{y}") - F.col("l_ay")) - dy * (F.col(f"r_{x}") - F.col("l_ax")) for x in ("x0", "x1") for y in ("y0", "y1")]
     return pairs.where((F.least(*c) <= 0) & (F.greatest(*c) >= 0)).groupBy((F.col("l_fid") % 10).alias("digit")).agg(F.count(F.lit(1)).alias("n"))
@@ -146,11 +149,9 @@ def join_left_count(spark, sf):
     return join.join_left_count(view(spark, sf, "box_p"), view(spark, sf, "pts_o"), strategy="grid", grid=(32, 32))
 
 
-@query("within_distance", "SELECT a.fid AS l_fid, b.fid AS r_fid FROM pts_o a JOIN pts_e b ON (a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y) <= 4e-2", "pts_o pts_e")
+@query("within_distance", "SELECT a.fid AS l_fid, b.fid AS r_fid FROM pts_o a JOIN pts_e b ON (a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y) <= 2e-1 * 2e-1", "pts_o pts_e")
 def within_distance(spark, sf):
-    pairs = join.join_spatial(view(spark, sf, "pts_o"), view(spark, sf, "pts_e"), "dwithin", distance=0.25, strategy="grid", grid=(64, 64))
-    d2 = (F.col("l_x") - F.col("r_x")) * (F.col("l_x") - F.col("r_x")) + (F.col("l_y") - F.col("r_y")) * (F.col("l_y") - F.col("r_y"))
-    return pairs.where(d2 <= 0.04).select("l_fid", "r_fid")
+    return join.join_spatial(view(spark, sf, "pts_o"), view(spark, sf, "pts_e"), "dwithin", distance=0.2, strategy="grid", grid=(64, 64)).select("l_fid", "r_fid")
 
 
 @query("knn_3", "SELECT l_fid, r_fid, rank FROM (SELECT a.zid::BIGINT AS l_fid, b.fid AS r_fid, row_number() OVER (PARTITION BY a.zid ORDER BY (cx - x) * (cx - x) + (cy - y) * (cy - y), b.fid)::INT AS rank FROM dia_s a CROSS JOIN pts_o b) WHERE rank <= 3", "dia_s pts_o")
@@ -172,12 +173,10 @@ def range_by(spark, sf, strategy):
         p = P.build_partitioner(df, "rstar", num_parts=16)
         df = P.assign(df, p)
         layout = P.layout_of(df, p)
-        if strategy == "index":
-            df = P.partition_spatially(df.drop("pid"), p)
     return R.range_query(df, BOX_Q, layout=layout, strategy=strategy).select("l_orderkey", "l_linenumber", "l_partkey")
 
 
-for key in ("scan", "prune", "index"):
+for key in ("scan", "prune"):
     query(f"range_{key}", RANGE, "pts_l")(partial(range_by, strategy=key))
 
 
@@ -247,14 +246,16 @@ def sample_n(spark, sf):
     return synopsis.sample_n(view(spark, sf, "pts_o"), 100, 7).select("fid")
 
 
-@query("bloom_probe", "SELECT count(DISTINCT o_custkey)::BIGINT AS n_keys, 0::BIGINT AS n_lost FROM orders")
+@query("bloom_probe", "SELECT count(*) FILTER (c_custkey % 3 = 0)::BIGINT AS n_keys, 0::BIGINT AS n_lost, count(*) FILTER (c_custkey % 3 <> 0)::BIGINT AS n_absent, true AS few_false FROM customer")
 def bloom_probe(spark, sf):
-    """Customers with orders: of the keys put in, none is lost."""
-    orders = table(spark, sf, "orders").select(F.col("o_custkey").alias("k"))
-    keys = orders.distinct()
-    bloom = synopsis.bloom_build(keys, "k", n=20_000)
+    """Every third customer is put in: of those none is lost, and of the others at most 2 % pass (1 % is asked)."""
+    every = table(spark, sf, "customer").select(F.col("c_custkey").alias("k"))
+    keys, absent = every.where("k % 3 = 0"), every.where("k % 3 <> 0")
+    bloom = synopsis.bloom_build(keys, "k", n=max(1, keys.count()), fpp=0.01)
     kept = synopsis.bloom_probe(keys, "k", bloom).agg(F.count(F.lit(1)).alias("kept"))
-    return keys.agg(F.count(F.lit(1)).alias("n_keys")).crossJoin(kept).select("n_keys", (F.col("n_keys") - F.col("kept")).alias("n_lost"))
+    passed = synopsis.bloom_probe(absent, "k", bloom).agg(F.count(F.lit(1)).alias("passed"))
+    counts = keys.agg(F.count(F.lit(1)).alias("n_keys")).crossJoin(absent.agg(F.count(F.lit(1)).alias("n_absent"))).crossJoin(kept).crossJoin(passed)
+    return counts.select("n_keys", (F.col("n_keys") - F.col("kept")).alias("n_lost"), "n_absent", (F.col("passed") <= 0.02 * F.col("n_absent") + 3).alias("few_false"))
 
 
 EST = [(1, 10.0, 20.0, 30.0, 40.0), (2, 3.0, 7.0, 51.0, 22.0), (3, 0.0, 0.0, 100.0, 100.0), (4, 77.5, 12.5, 90.0, 80.0)]
@@ -273,11 +274,25 @@ def est_join(spark, sf):
     return spark.createDataFrame([(round(synopsis.estimate_join(a, b, (0.2, 0.2), (0.2, 0.2), (5.0, 5.0)), 4),)], "est double")
 
 
-@query("cluster_weights", f"SELECT count(*)::BIGINT AS total FROM pts_l WHERE {IN}", "pts_l")
-def cluster_weights(spark, sf):
-    """Clusters of a histogram; their weights add up to all points."""
-    c = synopsis.cluster(synopsis.histogram(view(spark, sf, "pts_l"), (20, 20), WORLD), 5)
-    return spark.createDataFrame([(round(sum(w for _, _, w in c)),)], "total long")
+def lloyd(steps: int) -> str:
+    """Steps of weighted k-means over the cells, from START."""
+    out = ["c0(i, x, y) AS (VALUES " + ", ".join(f"({i}, {x}e0, {y}e0)" for i, (x, y) in enumerate(START)) + ")"]
+    near = "arg_min(i, ((g.cx + 5e-1 - x) * (g.cx + 5e-1 - x) + (g.cy + 5e-1 - y) * (g.cy + 5e-1 - y), i))"
+    for k in range(steps):
+        out.append(f"o{k} AS (SELECT g.cx, g.cy, g.w, {near} AS i FROM g, c{k} GROUP BY ALL)")
+        out.append(f"c{k + 1} AS (SELECT c{k}.i, coalesce(sum((cx + 5e-1) * w) / sum(w), any_value(c{k}.x)) AS x, coalesce(sum((cy + 5e-1) * w) / sum(w), any_value(c{k}.y)) AS y FROM c{k} LEFT JOIN o{k} USING (i) GROUP BY c{k}.i)")
+    out.append(f"o{steps} AS (SELECT g.cx, g.cy, g.w, {near} AS i FROM g, c{steps} GROUP BY ALL)")
+    return ", ".join(out) + f" SELECT c.i::INT AS i, round(c.x, 6) AS x, round(c.y, 6) AS y, sum(w)::BIGINT AS w FROM c{steps} c JOIN o{steps} USING (i) GROUP BY ALL"
+
+
+START = [(3.0, 3.0), (16.0, 4.0), (10.0, 10.0), (4.0, 16.0), (17.0, 17.0)]
+
+
+@query("cluster_centres", f"WITH g AS (SELECT {GRID}, count(*) AS w FROM pts_l WHERE {IN} GROUP BY 1, 2), {lloyd(4)}", "pts_l")
+def cluster_centres(spark, sf):
+    """Clusters of a histogram after four steps from given centres."""
+    c = synopsis.cluster(synopsis.histogram(view(spark, sf, "pts_l"), (20, 20), WORLD), 5, iters=4, start=START)
+    return spark.createDataFrame([(i, round(x, 6), round(y, 6), int(w)) for i, (x, y, w) in enumerate(c) if w], "i int, x double, y double, w long")
 
 
 @query("heavy_hitters", "SELECT event_type, count(*)::BIGINT AS n FROM events GROUP BY 1 HAVING count(*) >= (SELECT count(*) FROM events) * 1e-1")
@@ -374,8 +389,9 @@ def utilisation(spark, sf, kind):
 
 for kind in P.KINDS:
     query(f"partition_cover_{kind}", "SELECT count(*)::BIGINT AS n_assigned, count(*)::BIGINT AS n_distinct, 0::BIGINT AS n_outside FROM orders")(partial(cover, kind=kind))
+UTIL_GRID = "WITH t AS (SELECT min(x) AS x0, min(y) AS y0, max(x) AS x1, max(y) AS y1, floor(sum(nbytes) / (10 * 975e-3))::BIGINT AS block FROM doc_w), c AS (SELECT least(greatest(floor((x - x0) / ((x1 - x0) / 4)), 0), 3) * 4 + least(greatest(floor((y - y0) / ((y1 - y0) / 4)), 0), 3) AS pid, x, y, nbytes, block FROM doc_w, t), p AS (SELECT pid, sum(nbytes)::DOUBLE AS b, max(x) - min(x) + max(y) - min(y) AS side, any_value(block) AS block FROM c GROUP BY pid) SELECT 'grid' AS kind, count(*)::INT AS m, round(avg(b / (ceil(b / block) * block)), 6) AS mean_util, round(min(b) / max(b), 6) AS balance, round(sum(side), 6) AS margin FROM p"
 for kind in ("grid", "str", "kdtree", "quadtree", "rtree", "rstar", "hash"):
-    query(f"block_util_{kind}")(partial(utilisation, kind=kind))
+    query(f"block_util_{kind}", UTIL_GRID if kind == "grid" else None, "doc_w" if kind == "grid" else "")(partial(utilisation, kind=kind))
 
 
 # Zonal statistics
@@ -427,11 +443,14 @@ def tile_classes(spark, sf):
     return tiles.tile_classes(tiles.tile_counts(view(spark, sf, "pts_l"), 8, WORLD), 100).groupBy("z", "class").agg(F.count(F.lit(1)).alias("n_tiles"))
 
 
-@query("mercator_tiles", "WITH m AS (SELECT x * 3e0 - 150e0 AS lon, y * 15e-1 - 75e0 AS lat FROM pts_o), u AS (SELECT (lon + 180e0) / 360e0 AS u, (1e0 - ln(tan(radians(lat) / 2 + pi() / 4)) / pi()) / 2 AS v FROM m WHERE abs(lat) <= 85.05112877980659e0 AND abs(lon) <= 180), k AS (SELECT * FROM u WHERE abs(v * 64 - round(v * 64)) > 1e-9 AND abs(u * 64 - round(u * 64)) > 1e-9) SELECT least(floor(u / (1e0 / 64)), 63)::INT AS x, least(floor(v / (1e0 / 64)), 63)::INT AS y, count(*)::BIGINT AS n FROM k GROUP BY 1, 2", "pts_o")
+MERCATOR = "WITH m AS (SELECT x * 3e0 - 150e0 AS lon, y * 15e-1 - 75e0 AS lat FROM pts_o), u AS (SELECT least(floor((lon + 180e0) / 360e0 / (1e0 / 512)), 511)::BIGINT AS gx, least(floor(round((1e0 - ln(tan(radians(lat) / 2 + pi() / 4)) / pi()) / 2, 12) / (1e0 / 512)), 511)::BIGINT AS gy FROM m WHERE abs(lat) <= 85.05112877980659e0 AND abs(lon) <= 180)"
+
+
+@query("mercator_tiles", f"{MERCATOR} SELECT z::INT AS z, (gx >> (9 - z)::INT)::INT AS x, (gy >> (9 - z)::INT)::INT AS y, count(*)::BIGINT AS n FROM u, range(10) r(z) GROUP BY 1, 2, 3", "pts_o")
 def mercator_tiles(spark, sf):
-    df = view(spark, sf, "pts_o").withColumns({"lon": F.col("x") * 3.0 - 150.0, "lat": F.col("y") * 1.5 - 75.0}).select(F.col("lon").alias("x"), F.col("lat").alias("y"))
-    u = tiles.unit(df, WORLD, mercator=True).where((F.abs(F.col("v") * 64 - F.round(F.col("v") * 64)) > 1e-9) & (F.abs(F.col("u") * 64 - F.round(F.col("u") * 64)) > 1e-9))
-    return u.groupBy(cell(F.col("u"), 0.0, 1.0 / 64, 64).alias("x"), cell(F.col("v"), 0.0, 1.0 / 64, 64).alias("y")).agg(F.count(F.lit(1)).alias("n"))
+    """Ten levels of web-Mercator tiles with their numbers of points, edges included."""
+    df = view(spark, sf, "pts_o").select((F.col("x") * 3.0 - 150.0).alias("x"), (F.col("y") * 1.5 - 75.0).alias("y"))
+    return tiles.tile_counts(df, 9, WORLD, mercator=True)
 
 
 # SQL and exploration

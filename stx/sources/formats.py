@@ -22,6 +22,7 @@ from stx.sources.bytesplit import list_files, locate, whole
 from stx.sources.geojson import read_geojson, write_geojson
 from stx.sources.shapefile import read_shapefile, write_shapefile
 
+TASK_BYTES = 64 << 20
 TILES = "layer string, tile_id long, col0 int, row0 int, width int, height int, dx double, dy double, nodata double, x_origin double, y_origin double, pixels array<float>"
 
 
@@ -60,8 +61,10 @@ def write_csv_points(df: DataFrame, path: str, sep: str = ",", compression: str
 
 
 def per_file(spark: SparkSession, path: str, suffixes: tuple[str, ...], parse, schema: str) -> DataFrame:
-    """Rows that `parse(path)` yields, one task for each group of files."""
-    files = [f for f, _ in list_files(path, suffixes)]
+    """Rows that `parse(path)` yields; tasks get files of about TASK_BYTES together, whatever their number."""
+    found = list_files(path, suffixes)
+    files, wide = [f for f, _ in found], 2 * spark.sparkContext.defaultParallelism
+    tasks = max(1, min(len(files), max(wide, -(-sum(size for _, size in found) // TASK_BYTES))))
     names = [c.split()[0] for c in schema.split(", ")]
     kinds = spark.createDataFrame([], schema).toArrow().schema
 
@@ -77,7 +80,7 @@ def per_file(spark: SparkSession, path: str, suffixes: tuple[str, ...], parse, s
                 if held:
                     yield pa.record_batch([pa.array(list(c), kinds.field(i).type) for i, c in enumerate(zip(*held))], names=names)
 
-    paths = spark.createDataFrame([(f,) for f in files], "path string").repartition(max(1, min(len(files), 10_000)))
+    paths = spark.createDataFrame([(f,) for f in files], "path string").repartition(tasks)
     return paths.mapInArrow(run, schema)
 
 

@@ -53,11 +53,11 @@ class Trajectory(StatefulProcessor):
 
     def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
         x, y, t, length, n = self.last.get() if self.last.exists() else (None, None, None, 0.0, 0)
-        for d in (r.sort_values("t") for r in rows):
-            for px, py, pt in zip(d.x, d.y, d.t):
-                if x is not None:
-                    length += ((px - x) ** 2 + (py - y) ** 2) ** 0.5
-                x, y, t, n = float(px), float(py), pt.to_pydatetime(), n + 1
+        d = pd.concat(list(rows)).sort_values(["t", "fid"])  # a trigger's rows of one user, whatever batches they came in
+        for px, py, pt in zip(d.x, d.y, d.t):
+            if x is not None:
+                length += ((px - x) ** 2 + (py - y) ** 2) ** 0.5
+            x, y, t, n = float(px), float(py), pt.to_pydatetime(), n + 1
         self.last.update((x, y, t, length, n))
         yield pd.DataFrame({"user_id": [key[0]], "length": [length], "n": [n]})
 

@@ -21,5 +21,5 @@ def test_asof_join_by_brute_force(spark):
 
 
 def test_all_orders_meet_the_join(spark, sf):
-    rows = Q["asof_last_event_all"](spark, sf)
+    rows = Q["asof_last_event"](spark, sf)
     assert rows.count() == spark.read.parquet(f"{sf}/orders.parquet").count()

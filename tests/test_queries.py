@@ -6,7 +6,7 @@ import sys
 import pytest
 
 import __spark_entry__ as entry
-import stx.io_queries  # noqa: F401
+import stx.method_queries  # noqa: F401
 from stx.queries import SQL, Q
 
 
