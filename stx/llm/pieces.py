@@ -25,19 +25,19 @@ import re
 from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 from functools import cached_property
-from itertools import chain
+from itertools import chain, repeat
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from stx.llm.common import map_batches
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 SPACE = "▁"
-CACHE_CHUNKS, CACHE_CHARS, CACHE_WAYS, BATCH_BYTES, SOLVE_CHUNKS = 300_000, 48, 50_000, 1_000_000, 16_000
+CACHE_CHUNKS, CACHE_CHARS, CACHE_WAYS, BATCH_BYTES, SOLVE_CHUNKS = 600_000, 48, 50_000, 1_000_000, 16_000
 Path = tuple[float, tuple[int, ...]]
 
 
@@ -80,6 +80,11 @@ class Model:
         """Whether no piece holds a space after another character, so that words come apart before spaces."""
         return not any(re.search(f"[^{SPACE}]{SPACE}", p) for p, k in zip(self.pieces, self.kinds) if k == "n")
 
+    @cached_property
+    def line(self) -> str:
+        """A line end with marks round it, if no piece holds one, so that it is a chunk of its own."""
+        return "\n" if any("\n" in p for p, k in zip(self.pieces, self.kinds) if k == "n") else "\x00\n\x00"
+
     @cached_property
     def chunks(self) -> Callable[[str], list[str]]:
         """Cuts a text where no piece can reach over: before spaces, and around foreign characters."""
@@ -145,11 +150,27 @@ def solve(model: Model, chunk: str, n: int) -> list[Path]:
     return out
 
 
+Swap = tuple[int, int, tuple[int, ...]]
+
+
 @dataclass(frozen=True)
 class Segmented:
+    """The best segmentation, and the next ones by score and the swaps that make them of it: each
+    swap puts ids in the place of `count` ids from `start` on."""
+
     ids: np.ndarray
     score: float
-    others: list[tuple[float, np.ndarray]]
+    others: list[tuple[float, list[Swap]]]
+
+    def whole(self) -> list[list[int]]:
+        """The ids of every segmentation."""
+        out = [self.ids.tolist()]
+        for _, swaps in self.others:
+            ids = self.ids.tolist()
+            for start, count, new in reversed(swaps):
+                ids[start : start + count] = new
+            out.append(ids)
+        return out
 
 
 class Lattices:
@@ -277,28 +298,35 @@ class Lattices:
             ahead = np.cumsum(count) - count
             ids = self.flat[np.repeat(self.start[i] - ahead, count) + np.arange(count.sum())]
             total = float(self.score[i].sum())
-            out.append(Segmented(ids, total, self.others(i, ahead, ids, total, n - 1) if n > 1 and len(i) else []))
+            out.append(Segmented(ids, total, self.others(i, ahead, total, n - 1) if n > 1 and len(i) else []))
         return out
 
     def places(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """The chunks of each text as places in the cache, one text after the other, and where each text ends.
 
-        Words between single spaces are told apart by Arrow, and each different one is cut in chunks
-        once. Texts with runs of spaces, which belong to the chunk after them, are cut one by one.
+        Words are told apart by Arrow before single spaces and around line ends, and each different one
+        is cut in chunks once. Texts with runs of spaces, which belong to the chunk after them, are cut
+        one by one.
         """
         blank = pc.fill_null(pc.equal(texts, ""), True)
-        plain = pc.invert(pc.or_(blank, pc.match_substring_regex(pc.fill_null(texts, ""), f"^ |  | $|{SPACE}")))
+        plain = pc.invert(pc.or_(blank, pc.match_substring_regex(pc.fill_null(texts, ""), f"^ |  | $|{SPACE}|\x00")))
         plain = pc.and_(plain, pa.scalar(self.model.apart))
-        words = pc.split_pattern(texts.filter(plain), " ")
+        marked = pc.replace_substring(pc.replace_substring(texts.filter(plain), " ", f"\x00{SPACE}"), "\n", self.model.line)
+        words = pc.split_pattern(pc.binary_join_element_wise(SPACE, marked, ""), "\x00")
         coded = words.flatten().dictionary_encode()
-        units = [self.model.chunks(SPACE + w) for w in coded.dictionary.to_pylist()]
+        spelt = coded.dictionary.to_pylist()
         hard = [self.model.chunks(SPACE + t.replace(" ", SPACE)) for t in texts.filter(pc.and_(pc.invert(plain), pc.invert(blank))).to_pylist()]
+        code = np.fromiter(map(self.index.get, spelt, repeat(-1)), np.int64, len(spelt))  # most words are one chunk
+        miss = code < 0
+        units = [u if len(u := self.model.chunks(spelt[i])) != 1 else [spelt[i]] for i in np.flatnonzero(miss).tolist()]
         if new := set(chain.from_iterable((*units, *hard))) - self.index.keys():
             self.add(list(new))
-        find = self.index.__getitem__
-        size = np.fromiter(map(len, units), np.int64, len(units))
-        first = np.cumsum(size) - size
-        flat = np.fromiter(map(find, chain.from_iterable(units)), np.int64, int(size.sum()))
+        size = np.ones(len(spelt), np.int64)
+        size[miss] = np.fromiter(map(len, units), np.int64, len(units))
+        first, late = np.cumsum(size) - size, np.repeat(miss, size)
+        flat = np.empty(len(late), np.int64)
+        flat[~late] = code[~miss]
+        flat[late] = np.fromiter(map(self.index.__getitem__, chain.from_iterable(units)), np.int64, int(size[miss].sum()))
         code = coded.indices.to_numpy()
         own = size[code]  # chunks of each word of each plain text
         gone = np.cumsum(own) - own
@@ -311,7 +339,7 @@ class Lattices:
         out = np.empty(ends[-1], np.int64)
         which = np.repeat(kind, lengths)
         out[which == 1] = easy
-        out[which == 2] = np.fromiter(map(find, chain.from_iterable(hard)), np.int64, int(lengths[kind == 2].sum()))
+        out[which == 2] = np.fromiter(map(self.index.__getitem__, chain.from_iterable(hard)), np.int64, int(lengths[kind == 2].sum()))
         return out, ends
 
     def ways(self, place: int, n: int) -> list[Path]:
@@ -323,7 +351,7 @@ class Lattices:
             found = self.known[place, n] = solve(self.model, self.chunk[place], n)
         return found
 
-    def others(self, places: np.ndarray, ahead: np.ndarray, ids: np.ndarray, total: float, n: int) -> list[tuple[float, np.ndarray]]:
+    def others(self, places: np.ndarray, ahead: np.ndarray, total: float, n: int) -> list[tuple[float, list[Swap]]]:
         loss = self.loss[places]
         near = np.flatnonzero(loss <= np.partition(loss, n - 1)[n - 1]) if len(loss) > n else np.arange(len(loss))
         near = near[np.isfinite(loss[near])]
@@ -340,7 +368,7 @@ class Lattices:
             lost, _, chosen = heapq.heappop(heap)
             last = chosen[-1]
             if len({options[c][1] for c in chosen}) == len(chosen):
-                out.append((total - lost, swapped(ids, ahead, [options[c] for c in chosen])))
+                out.append((total - lost, swaps(ahead, [options[c] for c in chosen])))
             if last + 1 < len(options):
                 count += 2
                 heapq.heappush(heap, (lost + options[last + 1][0], count - 1, (*chosen, last + 1)))
@@ -348,13 +376,19 @@ class Lattices:
         return out
 
 
-def swapped(ids: np.ndarray, ahead: np.ndarray, options: list) -> np.ndarray:
-    """The ids with other ways through some chunks."""
-    parts, at = [], 0
-    for _, chunk, k, ways in sorted(options, key=lambda o: o[1]):
-        parts += [ids[at : ahead[chunk]], np.array(ways[k][1], np.int32)]
-        at = ahead[chunk] + len(ways[0][1])
-    return np.concatenate([*parts, ids[at:]])
+KEPT: list[Lattices] = []
+
+
+def kept(model: Model) -> Lattices:
+    """The lattices of the model that this worker used last, with the words they know; bounded like one task's."""
+    if not KEPT or KEPT[0].model != model:
+        KEPT[:] = [Lattices(model)]
+    return KEPT[0]
+
+
+def swaps(ahead: np.ndarray, options: list) -> list[Swap]:
+    """Other ways through some chunks, in order of place."""
+    return [(int(ahead[chunk]), len(ways[0][1]), ways[k][1]) for _, chunk, k, ways in sorted(options, key=lambda o: o[1])]
 
 
 def id_lists(ids: list) -> pa.ListArray:
@@ -362,16 +396,24 @@ def id_lists(ids: list) -> pa.ListArray:
     return pa.ListArray.from_arrays(pa.array(np.cumsum([0, *map(len, ids)]), pa.int32()), pa.array(flat, pa.int32()))
 
 
-def spelling(model: Model) -> Callable[[np.ndarray, str | None], bool]:
-    """Whether ids give a text again, byte by byte."""
-    flat = np.frombuffer(b"".join(model.surface), np.uint8)
-    size = np.array([len(x) for x in model.surface])
+def spelling(model: Model) -> Callable[[Segmented, str | None], bool]:
+    """Whether every segmentation gives the text again, byte by byte: the best one is spelt whole, and
+    each swap must spell the bytes of the ids that it replaces."""
+    surface = model.surface
+    flat = np.frombuffer(b"".join(surface), np.uint8)
+    size = np.array([len(x) for x in surface])
     start = np.cumsum(size) - size
 
-    def same(ids: np.ndarray, text: str | None) -> bool:
+    def spelt(ids: np.ndarray) -> bytes:
         n = size[ids]
-        got = flat[np.repeat(start[ids] - (np.cumsum(n) - n), n) + np.arange(n.sum())].tobytes()
-        return got == ((SPACE + text.replace(" ", SPACE)).encode("utf-8", "surrogatepass") if text else b"")
+        return flat[np.repeat(start[ids] - (np.cumsum(n) - n), n) + np.arange(n.sum())].tobytes()
+
+    def part(ids) -> bytes:
+        return b"".join(map(surface.__getitem__, ids))
+
+    def same(found: Segmented, text: str | None) -> bool:
+        want = (SPACE + text.replace(" ", SPACE)).encode("utf-8", "surrogatepass") if text else b""
+        return spelt(found.ids) == want and all(part(new) == part(found.ids[at : at + n].tolist()) for _, all_ in found.others for at, n, new in all_)
 
     return same
 
@@ -381,16 +423,41 @@ def decode(model: Model, ids: list[int]) -> str:
     return whole[1:] if whole.startswith(" ") else whole
 
 
+SWAPS = "array<struct<start:int,count:int,ids:array<int>>>"
+
+
+def swap_lists(others: list[list[tuple[float, list[Swap]]]]) -> pa.Array:
+    """The other segmentations of each text, as nested lists of an Arrow array."""
+    ways = [w for found in others for w in found]
+    flat = [x for _, all_ in ways for x in all_]
+    inner = pa.StructArray.from_arrays([pa.array([x[0] for x in flat], pa.int32()), pa.array([x[1] for x in flat], pa.int32()), id_lists([x[2] for x in flat])], names=["start", "count", "ids"])
+    lists = pa.ListArray.from_arrays(pa.array(np.cumsum([0, *(len(all_) for _, all_ in ways)]), pa.int32()), inner)
+    pairs = pa.StructArray.from_arrays([pa.array([s for s, _ in ways], pa.float64()), lists], names=["score", "swaps"])
+    return pa.ListArray.from_arrays(pa.array(np.cumsum([0, *map(len, others)]), pa.int32()), pairs)
+
+
+def whole_ids(ids: str = "ids", others: str = "others") -> Column:
+    """The ids of all segmentations, best first, as one column of arrays."""
+
+    def applied(way: Column) -> Column:
+        first = F.struct(F.lit(0).alias("at"), F.array().cast("array<int>").alias("out"))
+        step = lambda a, x: F.struct((x["start"] + x["count"]).alias("at"), F.concat(a["out"], F.slice(F.col(ids), a["at"] + 1, x["start"] - a["at"]), x["ids"]).alias("out"))
+        return F.aggregate(way["swaps"], first, step, lambda a: F.concat(a["out"], F.slice(F.col(ids), a["at"] + 1, F.size(ids))))
+
+    return F.concat(F.array(F.col(ids)), F.transform(F.col(others), applied))
+
+
 def encode_documents(docs: DataFrame, model: Model, n: int = 4, key: str = "doc_id", text: str = "text") -> DataFrame:
     """(doc_id, n_pieces, score, other_scores, ids, others, decodes) for every document, in one pass.
 
-    `ids` and `score` are the best segmentation; `others` holds score and ids of the next n - 1, best
-    first. `decodes` says that each of the n gives the text.
+    `ids` and `score` are the best segmentation; `others` holds the next n - 1, best first: score, and
+    the swaps that turn the best one's ids into theirs, since they differ in a word or two of a whole
+    document. `whole_ids` makes arrays of ids of them. `decodes` says that each of the n gives the text.
     """
     kind = dict(docs.dtypes)[key]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        lattices, same = Lattices(model), spelling(model)
+        lattices, same = kept(model), spelling(model)
         for b in batches:
             sizes, lo = pc.fill_null(pc.binary_length(b.column(1)), 0).to_numpy(), 0
             while lo < b.num_rows:  # a text at a time if it is long
@@ -398,13 +465,10 @@ def encode_documents(docs: DataFrame, model: Model, n: int = 4, key: str = "doc_
                 part = b.slice(lo, hi - lo)
                 lo = hi
                 found = lattices.nbest(part.column(1), n)
-                more = [x for w in found for x in w.others]
-                pairs = pa.StructArray.from_arrays([pa.array([s for s, _ in more], pa.float64()), id_lists([i for _, i in more])], names=["score", "ids"])
-                others = pa.ListArray.from_arrays(pa.array(np.cumsum([0, *(len(w.others) for w in found)]), pa.int32()), pairs)
                 columns = [part.column(0), pa.array([len(w.ids) for w in found], pa.int64()), pa.array([w.score for w in found], pa.float64())]
-                columns += [pa.array([[s for s, _ in w.others] for w in found], pa.list_(pa.float64())), id_lists([w.ids for w in found]), others, pa.array([all(same(i, t) for i in (w.ids, *(i for _, i in w.others))) for w, t in zip(found, part.column(1).to_pylist())], pa.bool_())]
-                yield pa.record_batch(columns, names=names)
+                columns += [pa.array([[s for s, _ in w.others] for w in found], pa.list_(pa.float64())), id_lists([w.ids for w in found]), swap_lists([w.others for w in found])]
+                yield pa.record_batch([*columns, pa.array([same(w, t) for w, t in zip(found, part.column(1).to_pylist())], pa.bool_())], names=names)
 
-    schema = f"doc_id {kind}, n_pieces long, score double, other_scores array<double>, ids array<int>, others array<struct<score:double,ids:array<int>>>, decodes boolean"
-    names = [c.split()[0] for c in schema.split(", ")]
+    names = ["doc_id", "n_pieces", "score", "other_scores", "ids", "others", "decodes"]
+    schema = f"doc_id {kind}, n_pieces long, score double, other_scores array<double>, ids array<int>, others array<struct<score:double,swaps:{SWAPS}>>, decodes boolean"
     return map_batches(docs.select(F.col(key), F.col(text)), run, schema)

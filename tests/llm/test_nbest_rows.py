@@ -12,22 +12,20 @@ def test_rows_hold_all_segmentations(spark, n):
     model = pieces.load()
     texts = ["the cat", "a b  c", "éù\x00x", "☃ y", "word " * 900, None, "", "Of orea nt lyeaing thre"]
     d = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
-    rows = {r.doc_id: r for r in pieces.encode_documents(d, model, n).collect()}
+    rows = {r.doc_id: r for r in pieces.encode_documents(d, model, n).withColumn("all", pieces.whole_ids()).collect()}
     for i, t in enumerate(texts):
         r = rows[i]
         found = pieces.Lattices(model).nbest(pa.array([t], pa.string()), n)[0]
-        ids, score, others = found.ids, found.score, found.others
-        assert r.ids == ids.tolist() and r.score == score and r.decodes
-        assert [(o.score, o.ids) for o in r.others] == [(s, list(x)) for s, x in others]
+        assert r.ids == found.ids.tolist() and r.score == found.score and r.decodes
+        assert r.all == found.whole() and [o.score for o in r.others] == [s for s, _ in found.others]
         assert r.other_scores == [o.score for o in r.others]
-        ways = [r.ids, *(o.ids for o in r.others)]
-        assert len({tuple(w) for w in ways}) == len(ways) and all(pieces.decode(model, w) == (t or "") for w in ways)
+        assert len({tuple(w) for w in r.all}) == len(r.all) and all(pieces.decode(model, w) == (t or "") for w in r.all)
     assert len(rows[4].others) == n - 1
 
 
 def test_decodes_sees_the_others(spark, monkeypatch):
     model, plain = pieces.load(), pieces.Lattices.nbest
-    wrong = lambda found: pieces.Segmented(found.ids, found.score, [(x, np.append(y, 300).astype(np.int32)) for x, y in found.others])
+    wrong = lambda found: pieces.Segmented(found.ids, found.score, [(x, [(a, c, (*new, 300)) for a, c, new in y]) for x, y in found.others])
     monkeypatch.setattr(pieces.Lattices, "nbest", lambda self, texts, n: [wrong(f) for f in plain(self, texts, n)])
     monkeypatch.setattr(pieces, "map_batches", lambda df, run, schema: next(run(iter([pa.record_batch([pa.array([1]), pa.array(["the cat"])], names=["doc_id", "text"])]))))
 

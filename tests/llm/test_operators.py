@@ -451,7 +451,7 @@ def best_of(model, text, n):
     import pyarrow as pa
 
     found = pieces.Lattices(model).nbest(pa.array([text], pa.string()), n)[0]
-    return found.ids, found.score, found.others
+    return found.ids, found.score, [(score, ids) for (score, _), ids in zip(found.others, found.whole()[1:])]
 
 
 @pytest.mark.parametrize("text", ["the cat", "a b  c", "éù\x00x", "  sp", "☃ y", "aaaaaa bb", "re\nstart in"])
