@@ -172,8 +172,11 @@ def stream_trajectories(spark, sf):
 
 @query("selector_eval")
 def selector_eval(spark, sf):
-    """Accuracy and regret of the learned choice beside its baselines, on held-out generated sets."""
-    train = selector.training_rows(spark, selector.default_sets((1500,), (1,)), "margin", 12)
-    test = selector.training_rows(spark, selector.default_sets((1500,), (9,))[::2], "margin", 12)
-    s = selector.train_selector(spark, train, "margin")
+    """Accuracy and regret of the learned choice, saved and loaded again, beside its baselines, on held-out generated
+    sets: other seeds, and a size that training has not seen."""
+    train = selector.training_rows(spark, selector.default_sets((1000, 4000), (1, 2)), "margin", 12)
+    test = selector.training_rows(spark, selector.default_sets((2000,), (9,)), "margin", 12)
+    folder = scratch(spark, "selector")
+    selector.save_selector(selector.train_selector(spark, train, "margin"), folder)
+    s = selector.load_selector(folder)
     return spark.createDataFrame([(m, a, r) for m, (a, r) in selector.evaluate(test, s).items()], "model string, accuracy double, regret double")

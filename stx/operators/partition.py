@@ -322,8 +322,7 @@ def rstar_cut(pts, w, full: float, ratio: float, notes: dict) -> tuple[int, floa
     total = w.sum()
     if total <= full or len(pts) < 2:
         return None
-    guard = float(np.quantile(w, 0.9))
-    axes = []
+    axes, steps = [], []
     for axis in range(pts.shape[1]):
         order = np.argsort(pts[:, axis], kind="stable")
         p, c = pts[order], np.cumsum(w[order])
@@ -331,8 +330,9 @@ def rstar_cut(pts, w, full: float, ratio: float, notes: dict) -> tuple[int, floa
         low2, high2 = np.minimum.accumulate(p[::-1])[::-1], np.maximum.accumulate(p[::-1])[::-1]
         apart = p[1:, axis] > p[:-1, axis]
         left = c[:-1]
+        steps.append(float(np.quantile(np.diff(np.concatenate(([0.0], left[apart], [total]))), 0.9)))
         axes.append((p, left, apart, (high - low)[:-1], (high2 - low2)[1:]))
-    choice = None
+    choice, guard = None, min(steps)  # a cut can miss its place by a record, or by records of equal coordinate
     for slack in (guard, 0.0):
         ranked = []
         for axis, (p, left, apart, a, b) in enumerate(axes):

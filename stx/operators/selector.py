@@ -8,6 +8,7 @@ one histogram and a summary of a new dataset.
 from __future__ import annotations
 
 import itertools
+import json
 import math
 from dataclasses import dataclass
 
@@ -18,6 +19,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from stx.operators.partition import assign, build_partitioner, layout_of, partition_quality
 from stx.operators.synopsis import histogram, summarize
+from stx.sources.bytesplit import locate, whole
 from stx.sources.generate import generate
 
 KINDS = ("grid", "str", "kdtree", "quadtree", "rstar")
@@ -109,3 +111,18 @@ def evaluate(rows, s: Selector) -> dict[str, tuple[float, float]]:
         regret = [abs(v[k] - v[best]) / (abs(v[best]) or 1.0) for k, (_, best, v) in zip(picks, rows)]
         out[model] = (float(np.mean([k == r[1] for k, r in zip(picks, rows)])), float(np.mean(regret)))
     return out
+
+
+def save_selector(s: Selector, path: str) -> None:
+    """The network and what goes with it, for another session to choose by."""
+    s.model.write().overwrite().save(f"{path}/network")
+    rest = {"metric": s.metric, "majority": s.majority, "centroids": {k: v.tolist() for k, v in s.centroids.items()}, "scale": [v.tolist() for v in s.scale]}
+    system, p = locate(path)
+    with system.open_output_stream(f"{p}/selector.json") as f:
+        f.write(json.dumps(rest).encode())
+
+
+def load_selector(path: str) -> Selector:
+    rest = json.loads(whole(f"{path}/selector.json"))
+    model = MultilayerPerceptronClassificationModel.load(f"{path}/network")
+    return Selector(rest["metric"], model, {k: np.array(v) for k, v in rest["centroids"].items()}, rest["majority"], tuple(np.array(v) for v in rest["scale"]))

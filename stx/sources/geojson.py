@@ -10,10 +10,12 @@ line, as plain text readers do; gzip'ed files are read whole, bzip2 files in blo
 
 from __future__ import annotations
 
+import itertools
 import json
 import re
 from collections.abc import Iterator
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -214,6 +216,17 @@ def row(d: dict) -> tuple:
     return (G.to_wkb(g), *box, g.npoints(), p)
 
 
+COLUMNS = (("geom", pa.binary()), *((c, pa.float64()) for c in ("x0", "y0", "x1", "y1")), ("npts", pa.int32()), ("properties", pa.map_(pa.string(), pa.string())))
+
+
+def record_batches(rows: Iterator[tuple], size: int = 2000) -> Iterator[pa.RecordBatch]:
+    """Feature rows as Arrow batches."""
+    while held := list(itertools.islice(rows, size)):
+        columns = [list(c) for c in zip(*held)]
+        columns[6] = [list(p.items()) for p in columns[6]]
+        yield pa.record_batch([pa.array(c, kind) for c, (_, kind) in zip(columns, COLUMNS)], names=[n for n, _ in COLUMNS])
+
+
 BOUNDS = {"x0": 1, "y0": 2, "x1": 3, "y1": 4}  # places of the box columns in a row
 
 
@@ -252,16 +265,21 @@ class GeoJsonSource(DataSource):
 class GeoJsonReader(DataSourceReader):
     def __init__(self, options):
         self.path, self.split = options["path"], int(options.get("split_bytes", 128 << 20))
-        self.states = json.loads(options.get("states", "{}"))
+        self.states = options.get("states")
 
     def partitions(self):
+        """Ranges, each with its own start state: tasks get theirs alone, and the file of states stays behind."""
         parts = ranges(self.path, self.split, (".geojson", ".json", ".gz", ".bz2"))
+        states = json.loads(whole(self.states)) if self.states else {}
         for r in parts:
-            state = self.states.get(f"{r.path}@{r.lo}")
+            state = states.get(f"{r.path}@{r.lo}")
             r.in_string, r.depth, r.escaped = state or (None, None, False)
         return parts or [Range(self.path, 0, 0, 0)]
 
     def read(self, part):
+        return record_batches(self.rows(part))
+
+    def rows(self, part):
         if part.lo == part.hi:
             return
         if part.path.endswith(".gz"):
@@ -313,9 +331,9 @@ class PushedGeoJsonReader(GeoJsonReader):
         self.tests = box_tests(filters)
         yield from filters
 
-    def read(self, part):
+    def rows(self, part):
         tests = getattr(self, "tests", [])
-        return (r for r in super().read(part) if passes(r, tests))
+        return (r for r in super().rows(part) if passes(r, tests))
 
 
 class GeoJsonWriter(DataSourceWriter):
@@ -390,6 +408,18 @@ def true_states(spark: SparkSession, path: str, split: int) -> dict[str, list]:
     return states
 
 
+def stored_states(spark: SparkSession, states: dict[str, list]) -> str:
+    """A file of the states: with very many ranges they are too long for an option of the plan."""
+    from stx.session import scratch
+
+    folder = scratch(spark, "states")
+    system, p = locate(folder)
+    system.create_dir(p, recursive=True)
+    with system.open_output_stream(f"{p}/states.json") as f:
+        f.write(json.dumps(states).encode())
+    return f"{folder}/states.json"
+
+
 def read_geojson(spark: SparkSession, path: str, *, split_bytes: int = 128 << 20, mode: str = "auto", schema: str | None = None) -> DataFrame:
     """Features as rows: geom, its box, npts, and properties (a map, or columns of `schema`).
 
@@ -402,7 +432,7 @@ def read_geojson(spark: SparkSession, path: str, *, split_bytes: int = 128 << 20
         reader = spark.read.format("stx_geojson").option("path", path).option("split_bytes", split_bytes)
         reader = reader.option("pushdown", spark.conf.get("spark.sql.python.filterPushdown.enabled", "false"))
         if mode in ("exact", "auto") and any(size > split_bytes for _, size in list_files(path, (".geojson", ".json"))):
-            reader = reader.option("states", json.dumps(true_states(spark, path, split_bytes)))
+            reader = reader.option("states", stored_states(spark, true_states(spark, path, split_bytes)))
         out = reader.load()
     if schema:
         typed = T._parse_datatype_string(schema)
@@ -415,14 +445,8 @@ def read_lines(spark: SparkSession, path: str) -> DataFrame:
     text = spark.read.text(path).where(F.col("value").startswith("{"))
 
     def run(batches):
-        import pyarrow as pa
-
         for b in batches:
-            rows = [row(f) for v in b.column(0).to_pylist() if (f := as_feature(json.loads(v.rstrip().rstrip(",")))) is not None]
-            columns = list(zip(*rows)) if rows else [[]] * 7
-            kinds = [pa.binary(), *[pa.float64()] * 4, pa.int32(), pa.map_(pa.string(), pa.string())]
-            values = [list(c) for c in columns[:6]] + [[list(p.items()) for p in columns[6]]]
-            yield pa.record_batch([pa.array(c, t) for c, t in zip(values, kinds)], names=["geom", "x0", "y0", "x1", "y1", "npts", "properties"])
+            yield from record_batches(row(f) for v in b.column(0).to_pylist() if (f := as_feature(json.loads(v.rstrip().rstrip(",")))) is not None)
 
     return text.mapInArrow(run, FEATURE)
 

@@ -3,20 +3,22 @@
 from __future__ import annotations
 
 import io
+import itertools
 import struct
 import zipfile
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql.datasource import DataSource, DataSourceReader, DataSourceWriter, InputPartition
+from pyspark.sql.datasource import DataSource, DataSourceArrowWriter, DataSourceReader, InputPartition
 
 from stx.functions import geometry as G
 from stx.sources.bytesplit import Reader, list_files, locate
-from stx.sources.geojson import FEATURE, Written
+from stx.sources.geojson import FEATURE, Written, box_tests, passes, record_batches
 
 RECORDS = 100_000  # of one file in one task
 KIND = {1: "Point", 3: "LineString", 5: "Polygon", 8: "MultiPoint"}
 LIMIT = 2_000_000_000  # a file's own bound
+NOWHERE = struct.pack("<2d", float("nan"), float("nan"))  # an empty point
 
 
 class Part(InputPartition):
@@ -67,16 +69,6 @@ def dbf_fields(b: bytes) -> tuple[int, int, int, list[tuple[str, str, int, int]]
     return n, head, size, fields
 
 
-def dbf_row(b: bytes, fields) -> dict[str, str]:
-    out, at = {}, 1
-    for name, _, size, _ in fields:
-        v = b[at : at + size].decode("utf-8", "replace").strip(" \0")
-        if v:
-            out[name] = v
-        at += size
-    return out
-
-
 class ShapefileSource(DataSource):
     @classmethod
     def name(cls):
@@ -86,7 +78,7 @@ class ShapefileSource(DataSource):
         return FEATURE
 
     def reader(self, schema):
-        return ShapefileReader(self.options["path"])
+        return PushedShapefileReader(self.options["path"]) if self.options.get("pushdown") == "true" else ShapefileReader(self.options["path"])
 
     def writer(self, schema, overwrite):
         return ShapefileWriter(self.options, schema)
@@ -106,7 +98,12 @@ class ShapefileReader(DataSourceReader):
             parts += [Part(f, k, min(k + RECORDS, n)) for k in range(0, n, RECORDS)]
         return parts or [Part("", 0, 0)]
 
+    tests: list = []
+
     def read(self, part):
+        return record_batches(self.rows(part))
+
+    def rows(self, part):
         if not part.path:
             return
         if part.path.endswith(".zip"):
@@ -138,11 +135,51 @@ class ShapefileReader(DataSourceReader):
             lo, hi = int(w[0, 0]), int(w[-1, 0] + w[-1, 1] + 8)
             block = read_shp(lo, hi - lo)
             rows = read_dbf(start + (part.first + k) * size, size * len(w)) if size else b""
-            for i, (at, n) in enumerate(w.tolist()):
-                g = parse_shape(block[at - lo + 8 : at - lo + 8 + n])
-                props = dbf_row(rows[i * size : (i + 1) * size], fields) if size else {}
-                box = (g.box() if g else None) or (None,) * 4
-                yield (G.to_wkb(g) if g else None, *box, g.npoints() if g else 0, props)
+            props = dbf_rows(rows, fields, size) if size else [{}] * len(w)
+            for (at, n), own in zip(w.tolist(), props):
+                shape = wkb_of(block[at - lo + 8 : at - lo + 8 + n])
+                if passes(shape, self.tests):
+                    yield (*shape, own)
+
+
+class PushedShapefileReader(ShapefileReader):
+    """Drops records outside a pushed box by the box that each carries; the filters stay in the plan as well.
+
+    Spark takes a reader of this kind only where spark.sql.python.filterPushdown.enabled is set.
+    """
+
+    def pushFilters(self, filters):  # noqa: N802
+        filters = list(filters)
+        self.tests = box_tests(filters)
+        yield from filters
+
+
+def wkb_of(b: bytes) -> tuple:
+    """(geom, x0, y0, x1, y1, npts) of a record; points and single lines keep their bytes as they are."""
+    kind = struct.unpack_from("<i", b, 0)[0] if len(b) >= 4 else 0
+    if kind == 1:
+        x, y = struct.unpack_from("<2d", b, 4)
+        return b"\x01\x01\x00\x00\x00" + b[4:20], x, y, x, y, 1
+    if kind == 3:
+        parts, n = struct.unpack_from("<ii", b, 36)
+        if parts == 1:
+            return b"\x01\x02\x00\x00\x00" + b[40:44] + b[48 : 48 + 16 * n], *struct.unpack_from("<4d", b, 4), n
+    g = parse_shape(b) if kind else None
+    if g is None:
+        return None, None, None, None, None, 0
+    return G.to_wkb(g), *(g.box() or (None,) * 4), g.npoints()
+
+
+def dbf_rows(b: bytes, fields, size: int) -> list[dict[str, str]]:
+    """Attributes of records, column by column; empty values are left out."""
+    offsets = np.cumsum([1, *(f[2] for f in fields[:-1])]).tolist()
+    table = np.frombuffer(b, np.dtype({"names": [str(i) for i in range(len(fields))], "formats": [f"S{f[2]}" for f in fields], "offsets": offsets, "itemsize": size}), len(b) // size) if fields else None
+    out: list[dict[str, str]] = [{} for _ in range(len(b) // size)]
+    for i, (name, *_) in enumerate(fields):
+        for own, v in zip(out, table[str(i)].tolist()):
+            if text := v.decode("utf-8", "replace").strip(" \0"):
+                own[name] = text
+    return out
 
 
 def shape_bytes(g: G.Geom | None) -> tuple[int, bytes]:
@@ -161,14 +198,25 @@ def shape_bytes(g: G.Geom | None) -> tuple[int, bytes]:
     return kind, struct.pack("<i4dii", kind, *g.box(), len(rings), int(starts[-1])) + starts[:-1].astype("<i4").tobytes() + np.concatenate(rings).astype("<f8").tobytes()
 
 
-class ShapefileWriter(DataSourceWriter):
+def shape_of(wkb: bytes | None) -> tuple[int, bytes]:
+    """Kind and body of a record; points and lines in little-endian form keep their bytes as they are."""
+    if wkb is not None and len(wkb) == 21 and wkb[:5] == b"\x01\x01\x00\x00\x00" and wkb[5:] != NOWHERE:
+        return 1, b"\x01\x00\x00\x00" + wkb[5:]
+    if wkb is not None and wkb[:5] == b"\x01\x02\x00\x00\x00" and len(wkb) > 9:
+        n = struct.unpack_from("<I", wkb, 5)[0]
+        xy = np.frombuffer(wkb, "<f8", 2 * n, 9)
+        return 3, struct.pack("<i4dii", 3, xy[0::2].min(), xy[1::2].min(), xy[0::2].max(), xy[1::2].max(), 1, n) + b"\x00\x00\x00\x00" + wkb[9:]
+    return shape_bytes(None if wkb is None else G.from_wkb(wkb))
+
+
+class ShapefileWriter(DataSourceArrowWriter):
     """One set of files for each partition and geometry kind, begun anew before a file's bound."""
 
     def __init__(self, options, schema):
         self.path, self.zipped = options["path"], options.get("zipped", "false") == "true"
         self.fields = [(f.name, f.dataType.typeName()) for f in schema.fields]
 
-    def write(self, rows):
+    def write(self, batches):
         from pyspark import TaskContext
 
         part = TaskContext.get().partitionId()
@@ -176,11 +224,12 @@ class ShapefileWriter(DataSourceWriter):
         attrs = [(i, n, t) for i, (n, t) in enumerate(self.fields) if i != at and t not in ("map", "binary")]
         sets: dict[int, list] = {}
         done = []
-        for r in rows:
-            kind, body = shape_bytes(None if r[at] is None else G.from_wkb(r[at]))
+        rows = (r for b in batches for r in zip(b.column(at).to_pylist(), zip(*(b.column(i).to_pylist() for i, _, _ in attrs)) if attrs else itertools.repeat(())))
+        for wkb, values in rows:
+            kind, body = shape_of(wkb)
             own = sets.setdefault(kind, [[], [], 0])
             own[0].append(body)
-            own[1].append([r[i] for i, _, _ in attrs])
+            own[1].append(values)
             own[2] += len(body) + 8
             if own[2] > LIMIT // 4:
                 done.append(self.flush(part, len(done), kind, *sets.pop(kind)[:2], attrs))
@@ -259,7 +308,8 @@ def dbf_bytes(fields, rows) -> bytes:
 def read_shapefile(spark: SparkSession, path: str) -> DataFrame:
     """All Shapefiles below a path, plain or zipped, in one DataFrame."""
     spark.dataSource.register(ShapefileSource)
-    return spark.read.format("stx_shapefile").option("path", path).load()
+    pushed = spark.conf.get("spark.sql.python.filterPushdown.enabled", "false")
+    return spark.read.format("stx_shapefile").option("path", path).option("pushdown", pushed).load()
 
 
 def write_shapefile(df: DataFrame, path: str, zipped: bool = False) -> None:
