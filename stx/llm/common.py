@@ -144,6 +144,8 @@ def map_batches(df: DataFrame, run: Callable, schema) -> DataFrame:
     spark, setting = df.sparkSession, "spark.sql.execution.arrow.maxBytesPerBatch"
     if spark._jvm.org.apache.spark.network.util.JavaUtils.byteStringAsBytes(spark.conf.get(setting)) > BATCH_BYTES:
         spark.conf.set(setting, f"{BATCH_BYTES}b")
+    if any(set(c) & set(".`") for c in df.columns):  # mapInArrow takes such names apart; batches go by place
+        df = df.toDF(*(f"_{i}" for i in range(len(df.columns))))
     return df.mapInArrow(lean(run), schema)
 
 

@@ -30,3 +30,9 @@ def put(folder: str, name: str, content: bytes) -> None:
     with system.open_output_stream(hidden) as out:
         out.write(content)
     system.move(hidden, f"{path}/{name}")
+
+
+def remove(folder: str) -> None:
+    """A folder of one's own that is not needed any more."""
+    system, path = locate(folder)
+    system.delete_dir(path)

@@ -22,9 +22,9 @@ from collections.abc import Sequence
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from stx.llm.common import cut
+from stx.llm.common import cut, repeated
 
-VNODES, CELLS = 128, 16
+VNODES, CELLS = 128, 64
 
 
 def ring(shards: int, vnodes: int = VNODES) -> tuple[int, dict[int, int]]:
@@ -99,7 +99,7 @@ def assign(df: DataFrame, key: str, shards: int, *, slack: float = 0.0, vnodes:
     ranked = rows.withColumn("__before", F.coalesce(F.sum("__n").over(within), F.lit(0)))
     ranked = ranked.join(offsets, [F.col("__unit") == F.col("__ou"), F.col("__cell") == F.col("__oc")])
     start = F.col("__off") + F.col("__before")
-    each = ranked.withColumn("__rank", F.explode(F.sequence(start, start + F.col("__n") - 1)))
+    each = repeated(ranked.withColumn("__start", start), F.col("__n"), number="__copy_no").withColumn("__rank", F.col("__start") + F.col("__copy_no"))
     placed = each.join(F.broadcast(quota), F.col("__unit") == F.col("__ru"))  # at most `slots` rows
     run = F.filter("__runs", lambda r: (r["lo"] <= F.col("__rank")) & (F.col("__rank") < r["hi"]))[0]
     placed = placed.withColumn("__run", run)

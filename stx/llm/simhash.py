@@ -28,7 +28,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from stx.llm.common import cut, join_small, map_batches
+from stx.llm.common import columns_of, cut, join_small, map_batches, named, own_prefix
 from stx.llm.components import components
 
 WORDS, BITS, SEED = 3, 3, 42
@@ -222,22 +222,26 @@ def cut_long(k: np.ndarray, fp: np.ndarray, links, names: list[str]) -> Iterator
 
 def block_pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Rows sorted by (k, p, q, side): the links between two blocks of one key."""
-    names, now, rows = ["a", "b"], None, ([], [])
+    names, now, held = ["a", "b"], None, []
 
-    def flush():
-        (k, p, q), (x, y) = now, rows
-        a = np.array(x, np.int64).view(np.uint64)
-        b = None if p == q else np.array(y, np.int64).view(np.uint64)
-        left, right = block_links(a, b, k >> 28)
+    def flush() -> pa.RecordBatch:
+        k, p, q = now
+        side, fp = (np.concatenate([x[i] for x in held]) for i in (0, 1))
+        a = fp[side == 0].view(np.uint64)
+        left, right = block_links(a, None if p == q else fp[side == 1].view(np.uint64), k >> 28)
         return pa.record_batch([pa.array(left.view(np.int64)), pa.array(right.view(np.int64))], names=names)
 
     for batch in batches:
-        for k, p, q, side, fp in zip(*(c.to_pylist() for c in batch.columns)):
-            if now != (k, p, q):
+        if not batch.num_rows:
+            continue
+        k, p, q, side, fp = (c.to_numpy() for c in batch.columns)
+        turn = np.flatnonzero((k[1:] != k[:-1]) | (p[1:] != p[:-1]) | (q[1:] != q[:-1])) + 1
+        for lo, hi in zip([0, *turn.tolist()], [*turn.tolist(), len(k)]):
+            if now != (key := (int(k[lo]), int(p[lo]), int(q[lo]))):
                 if now is not None:
                     yield flush()
-                now, rows = (k, p, q), ([], [])
-            rows[side].append(fp)
+                now, held = key, []
+            held.append((side[lo:hi], fp[lo:hi]))
     if now is not None:
         yield flush()
 
@@ -287,13 +291,15 @@ def keep_one(docs: DataFrame, found: DataFrame, key: str, text: str) -> DataFram
     several = first.where("n > 1").select(F.col("doc_id").alias("i"), F.col("root").alias("r"), "first")
     again = found.where(stays).join(several, F.col("doc_id").eqNullSafe(F.col("i")) & (F.col("root") == F.col("r")))
     again = again.select("doc_id", "mark", F.when(F.col("mark") == F.col("first"), 2).otherwise(1).alias("fate"))
-    fates = cut(gone.union(again).groupBy("doc_id", "mark").agg(F.max("fate").alias("__fate")))
-    named = docs.withColumns({"__id": F.col(key), "__mark": F.xxhash64(text)})
-    out = join_small(named, fates.withColumnsRenamed({"doc_id": "__id", "mark": "__mark"}), ["__id", "__mark"])
-    kept = out.where("__fate IS NULL").select(*docs.columns)
-    if fates.where("__fate = 2").isEmpty():
+    p = own_prefix(docs)
+    own, marked, fate = f"{p}id", f"{p}mark", f"{p}fate"
+    fates = cut(gone.union(again).groupBy("doc_id", "mark").agg(F.max("fate").alias(fate)))
+    rows = docs.withColumns({own: named(key), marked: F.xxhash64(named(text))})
+    out = join_small(rows, fates.withColumnsRenamed({"doc_id": own, "mark": marked}), [own, marked])
+    kept = out.where(F.col(fate).isNull()).select(*columns_of(docs))
+    if fates.where(F.col(fate) == 2).isEmpty():
         return kept
-    return kept.union(out.where("__fate = 2").dropDuplicates(["__id", "__mark"]).select(*docs.columns))
+    return kept.union(out.where(F.col(fate) == 2).dropDuplicates([own, marked]).select(*columns_of(docs)))
 
 
 def hex16(fp: str = "fp"):
