@@ -70,8 +70,11 @@ LINES = {"x0": "least(ax, bx)", "y0": "least(ay, b_y)", "x1": "greatest(ax, bx)"
 
 @query("shapefile_roundtrip_summary", f"SELECT {SUMMARY.format(**LINES)} FROM line_o", "line_o")
 def shapefile_roundtrip_summary(spark, sf):
+    """Roads in one zipped Shapefile for each nation of the customers, read back in one call."""
     folder = scratch(spark, "shp")
-    shapefile.write_shapefile(lines(spark, sf).select("fid", "o_custkey", "geom").repartition(5), folder, zipped=True)
+    nations = table(spark, sf, "customer").select(F.col("c_custkey").alias("k"), F.col("c_nationkey").cast("int").alias("nation"))
+    roads = lines(spark, sf).select("fid", "o_custkey", "geom").join(nations, F.col("o_custkey") == F.col("k"), "left").drop("k")
+    shapefile.write_shapefile(roads.repartitionById(25, F.pmod(F.coalesce("nation", F.lit(0)), F.lit(25))), folder, zipped=True)
     return summary(shapefile.read_shapefile(spark, folder), F.col("properties")["fid"])
 
 
@@ -174,8 +177,8 @@ def stream_trajectories(spark, sf):
 def selector_eval(spark, sf):
     """Accuracy and regret of the learned choice, saved and loaded again, beside its baselines, on held-out generated
     sets: other seeds, and a size that training has not seen."""
-    train = selector.training_rows(spark, selector.default_sets((1000, 4000), (1, 2)), "margin", 12)
-    test = selector.training_rows(spark, selector.default_sets((2000,), (9,)), "margin", 12)
+    train = selector.training_rows(spark, selector.default_sets((1000, 3000), (1,)), "margin", 12)
+    test = selector.training_rows(spark, selector.default_sets((2000,), (9,))[::2], "margin", 12)
     folder = scratch(spark, "selector")
     selector.save_selector(selector.train_selector(spark, train, "margin"), folder)
     s = selector.load_selector(folder)

@@ -57,14 +57,19 @@ def register(query) -> None:
         z = view(spark, sf, "box_n").withColumn("fid", F.col("zid").cast("long"))
         return join_count(z, view(spark, sf, "pts_o"), strategy="grid", grid=(16, 16)).select(F.col("l_fid").alias("zid"), "n").orderBy(F.desc("n"), "zid").limit(5)
 
-    @query("explore_story", "WITH e AS (SELECT user_id % 25 AS k, event_type, count(*)::BIGINT AS n FROM pts_e WHERE x BETWEEN 0 AND 40 GROUP BY 1, 2), r AS (SELECT c_nationkey AS k, sum(o_totalprice) AS s FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1) SELECT n_name AS nation, event_type, n, round(s, 2) AS revenue FROM e JOIN r USING (k) JOIN nation ON n_nationkey = k", "pts_e")
+    @query("explore_story", "WITH e AS (SELECT zid, n_name, event_type, count(*)::BIGINT AS n, count(DISTINCT (floor(x), floor(y)))::BIGINT AS drawn FROM box_n JOIN pts_e ON x >= x0 AND x < x1 AND y >= y0 AND y < y1 WHERE t < TIMESTAMP '2024-01-15' GROUP BY ALL), r AS (SELECT c_nationkey AS k, sum(o_totalprice) AS s FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1) SELECT n_name AS nation, event_type, n, drawn, round(s, 2) AS revenue FROM e JOIN r ON zid = k", "box_n pts_e")
     def explore_story(spark, sf):
-        """Events near the axis by nation of the user, beside that nation's revenue: filter, join, aggregate."""
-        e = view(spark, sf, "pts_e").where("x BETWEEN 0 AND 40").groupBy((F.col("user_id") % 25).alias("k"), "event_type").agg(F.count(F.lit(1)).alias("n"))
+        """Events of two weeks by the nation whose area holds them, with the pixels that they take on a map of the
+        world in 100 x 100, beside that nation's revenue: filter, spatial join, ordinary joins, aggregates, map."""
+        from stx.operators.join import join_spatial
+
+        z = view(spark, sf, "box_n").withColumn("fid", F.col("zid").cast("long"))
+        events = view(spark, sf, "pts_e").where("t < TIMESTAMP_NTZ '2024-01-15'").select("fid", "event_type", "x", "y")
+        inside = join_spatial(z, events, strategy="broadcast").where("r_x < l_x1 AND r_y < l_y1")
+        e = inside.groupBy(F.col("l_zid").alias("k"), F.col("l_n_name").alias("nation"), F.col("r_event_type").alias("event_type")).agg(F.count(F.lit(1)).alias("n"), F.countDistinct(F.floor("r_x"), F.floor("r_y")).alias("drawn"))
         c = table(spark, sf, "customer").select("c_custkey", F.col("c_nationkey").alias("k"))
         r = table(spark, sf, "orders").join(c, F.col("o_custkey") == F.col("c_custkey")).groupBy("k").agg(F.sum("o_totalprice").alias("s"))
-        n = table(spark, sf, "nation").select(F.col("n_nationkey").alias("k"), F.col("n_name").alias("nation"))
-        return e.join(r, "k").join(n, "k").select("nation", "event_type", "n", F.round("s", 2).alias("revenue"))
+        return e.join(r, "k").select("nation", "event_type", "n", "drawn", F.round("s", 2).alias("revenue"))
 
     @query("interval_orders", "SELECT a.o_orderkey AS fid, count(*)::BIGINT AS n FROM orders a JOIN events b ON epoch(b.ts) BETWEEN epoch(a.o_orderdate) + 10500 * 86400 AND epoch(a.o_orderdate) + 10500 * 86400 + 3600 GROUP BY 1")
     def interval_orders(spark, sf):

@@ -10,6 +10,7 @@ from __future__ import annotations
 import itertools
 import json
 import math
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass
 
 import numpy as np
@@ -71,13 +72,16 @@ def default_sets(sizes=(2000,), seeds=(1, 2)) -> list[tuple[str, dict, int, int]
 
 
 def training_rows(spark: SparkSession, sets, metric: str, parts: int = 16) -> list[tuple[list[float], str, dict[str, float]]]:
-    """(features, best kind, value by kind) of each generated dataset."""
-    out = []
-    for dist, params, n, seed in sets:
+    """(features, best kind, value by kind) of each generated dataset; several are laid out at a time."""
+
+    def one(made) -> tuple[list[float], str, dict[str, float]]:
+        dist, params, n, seed = made
         df = generate(spark, dist, n, seed=seed, parts=2, **params)
         values = {k: measure(df, k, parts)[metric] for k in KINDS}
-        out.append((features(df), min(KINDS, key=lambda k: METRICS[metric] * values[k]), values))
-    return out
+        return features(df), min(KINDS, key=lambda k: METRICS[metric] * values[k]), values
+
+    with ThreadPoolExecutor(4) as pool:
+        return list(pool.map(one, sets))
 
 
 def train_selector(spark: SparkSession, rows, metric: str, seed: int = 7) -> Selector:
