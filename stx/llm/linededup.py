@@ -20,6 +20,7 @@ from pyspark.sql import functions as F
 
 from stx.llm.common import columns_of, cut, join_small, named, own_prefix
 
+#: A line on more than one page in twelve or so of a site is taken for the site's own; callers set another share.
 MAX_RATIO, MIN_PAGES, BUCKET = 0.08, 2, 8
 def mark(line: Column) -> Column:
     """128 bits that stand for a line."""
