@@ -87,6 +87,15 @@ class Partitioner:
         order = np.lexsort((p, r))
         return r[order], p[order]
 
+    def home(self, at: np.ndarray) -> np.ndarray:
+        """The pid of the cell of each point; coordinates that are no numbers count as above every cut."""
+        axis, cut, left, right, pid = (np.array(x) for x in (self.axis, self.cut, self.left, self.right, self.pid))
+        node, todo = np.zeros(len(at), int), np.arange(len(at))
+        while len(todo := todo[left[node[todo]] >= 0]):
+            n = node[todo]
+            node[todo] = np.where(at[todo, axis[n]] < cut[n], left[n], right[n])
+        return pid[node]
+
 
 def ends(df: DataFrame, dims: tuple[str, ...]) -> list[tuple[str, str]]:
     return [(f"{a}0", f"{a}1") if f"{a}0" in df.columns else (a, a) for a in dims]
@@ -122,13 +131,22 @@ def tree_pids(df: DataFrame, p: Partitioner, axes) -> DataFrame:
     if not p.axis or p.left[0] < 0:
         return df.withColumn("pid", F.lit(0))
     columns = [F.col(c).cast("double") for ab in axes for c in ab]
+    if not p.disjoint or all(a == b for a, b in axes):  # one cell a record
+
+        def run_one(*cols: pa.Array) -> pa.Array:
+            v = np.stack([c.to_numpy(zero_copy_only=False).astype(float) for c in cols], axis=1)
+            return pa.array(p.home((v[:, 0::2] + v[:, 1::2]) / 2).astype(np.int32))
+
+        return df.withColumn("pid", F.arrow_udf(run_one, "int")(*columns))
 
     def run(*cols: pa.Array) -> pa.Array:
-        v = np.stack([np.asarray(c, float) for c in cols], axis=1)
-        lo, hi = v[:, 0::2], v[:, 1::2]
-        if not p.disjoint:
-            lo = hi = (lo + hi) / 2
-        rec, pid = p.lookup(lo, hi)
+        v = np.stack([c.to_numpy(zero_copy_only=False).astype(float) for c in cols], axis=1)
+        rec, pid = p.lookup(v[:, 0::2], v[:, 1::2])
+        lost = np.setdiff1d(np.arange(len(v)), rec)  # of boxes that are no numbers, none meets a cell: they go where points would
+        if len(lost):
+            rec, pid = np.concatenate((rec, lost)), np.concatenate((pid, p.home((v[lost, 0::2] + v[lost, 1::2]) / 2)))
+            order = np.argsort(rec, kind="stable")
+            rec, pid = rec[order], pid[order]
         cuts = np.searchsorted(rec, np.arange(len(v) + 1))
         return pa.ListArray.from_arrays(pa.array(cuts, pa.int32()), pa.array(pid.astype(np.int32)))
 

@@ -148,3 +148,15 @@ def test_learned_choice_survives_saving(spark, tmp_path):
     for f, _, _ in rows:
         for m in ("mlp", "centroid", "majority"):
             assert selector.choose(f, s, m) == selector.choose(f, back, m)
+
+
+def test_odd_coordinates_stay_in_the_layout(spark):
+    rows = [(i, float(i % 10), float(i // 10)) for i in range(100)] + [(100, float("nan"), 1.0), (101, None, 1.0), (102, 3.0, float("inf"))]
+    pts = spark.createDataFrame(rows, "fid long, x double, y double")
+    boxes = pts.select("fid", F.col("x").alias("x0"), F.col("y").alias("y0"), (F.col("x") + 0.5).alias("x1"), (F.col("y") + 0.5).alias("y1"))
+    good = pts.where("fid < 100")
+    for kind in ("kdtree", "rstar", "grid", "hash"):
+        p = P.build_partitioner(good, kind, num_parts=6, box=Box.of(0, 0, 10, 10))
+        for df in (pts, boxes):
+            got = P.partition_spatially(df, p).groupBy("fid").count().collect()
+            assert kind == "grid" or {r.fid for r in got} == set(range(103)), kind
