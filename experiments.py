@@ -103,16 +103,14 @@ def utilisation(spark, sf, tmp):
 
 
 def joins(spark, sf, tmp):
-    """Roads with buildings in five batches, end to end (files read, cells built, joined, saved), in million points a second."""
-    roads, boxes = lines(spark, sf).withColumn("batch", F.col("o_custkey") % 5), view(spark, sf, "box_p")
-    boxes = boxes.withColumn("geom", st("ST_MakeBox", "x0", "y0", "x1", "y1")).withColumn("batch", F.col("fid") % 5)
-    roads.select("fid", "geom", "x0", "y0", "x1", "y1", "npts", "batch").write.parquet(f"{tmp}/roads")
-    boxes.select("fid", "geom", "x0", "y0", "x1", "y1", "batch").write.parquet(f"{tmp}/boxes")
+    """Points with buildings in five batches, end to end (files read, cells built, joined, saved), in million points a second."""
+    view(spark, sf, "pts_o").select("fid", "x", "y", (F.col("o_custkey") % 5).alias("batch")).write.parquet(f"{tmp}/points")
+    view(spark, sf, "box_p").select("fid", "x0", "y0", "x1", "y1", (F.col("fid") % 5).alias("batch")).write.parquet(f"{tmp}/boxes")
     ways = {"grid": {"strategy": "grid", "grid": (64, 64)}, "quadtree_rtree": {"strategy": "quadtree_rtree", "grid": (16, 16)}, "broadcast": {"strategy": "broadcast"}}
     out = {}
     for batches in range(1, 6):
-        a, b = (spark.read.parquet(f"{tmp}/{n}").where(F.col("batch") < batches).drop("batch") for n in ("roads", "boxes"))
-        points = 2 * a.count() + 4 * b.count()
+        a, b = (spark.read.parquet(f"{tmp}/{n}").where(F.col("batch") < batches).drop("batch") for n in ("boxes", "points"))
+        points = 4 * a.count() + b.count()
         for name, options in ways.items():
             run = lambda: join.join_spatial(a, b, **options).select("l_fid", "r_fid").write.mode("overwrite").parquet(f"{tmp}/joined")  # noqa: E731, B023
             out[f"{name}_{batches}"] = round(points / 1e6 / (timed(run) if batches == 1 else once(run)), 4)
@@ -142,8 +140,9 @@ def zonals(spark, sf, tmp):
         t, n = big_tiles(spark, 512, across)
         t.withColumn("pixels", F.col("pixels").cast("array<float>")).write.option("parquet.block.size", 4 << 20).parquet(f"{tmp}/raster-{across}")
         t = spark.read.parquet(f"{tmp}/raster-{across}")
-        for s in ("scanline", "mask", "pixels"):
-            out[f"{s}_{n * n}"] = timed(lambda: zonal.zonal_stats(z, t, s, **({"strategy": "broadcast"} if s == "pixels" else {})).collect())
+        for s in ("scanline", "mask", "pixels") if across == 2 else ("scanline", "mask"):
+            out[f"{s}_{n * n}"] = timed(lambda: zonal.zonal_stats(z, t, s).collect())
+            print(out, file=sys.stderr)
     return out
 
 
@@ -158,7 +157,8 @@ def pyramids(spark, sf, tmp):
         if full:
             seconds = once(lambda: tiles.pyramid_full(df, z, WORLD).write.parquet(f"{tmp}/full-{z}"))
             out[f"full_{z}"] = [round(seconds, 2), spark.read.parquet(f"{tmp}/full-{z}").count(), folder_bytes(f"{tmp}/full-{z}")[1]]
-            full = seconds <= 2 * LONG
+            full = seconds <= LONG / 2
+        print(out, file=sys.stderr)
     return out
 
 

@@ -12,6 +12,24 @@ from stx.queries import SQL, Q
 
 @pytest.mark.parametrize("name", sorted(Q))
 def test_query(name, spark, sf, duck):
+    compare(name, spark, sf, duck)
+
+
+LAYOUTS = ("join_same_grid", "join_same_index", "join_same_repartition", "join_auto", "join_files", "layout_rules", "partition_cover", "block_util", "range_index", "range_dataset", "two_level", "balanced")
+
+
+@pytest.mark.parametrize("name", sorted(n for n in Q if n.startswith(LAYOUTS)))
+def test_layouts_of_more_rows(name, spark):
+    """What rests on splitting space, on ten times the rows: denser coordinates, as much nearer neighbours."""
+    import duckdb
+
+    sf, c = "/root/testdata/sf0.01", duckdb.connect()
+    for t in ("nation", "part", "orders", "lineitem", "events", "documents"):
+        c.sql(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
+    compare(name, spark, sf, c)
+
+
+def compare(name, spark, sf, duck):
     a = Q[name](spark, sf).toPandas()
     if name not in SQL:
         assert len(a) > 0
