@@ -6,6 +6,8 @@ UDFs over WKB.
 
 from __future__ import annotations
 
+import itertools
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import Column, SparkSession
@@ -152,21 +154,31 @@ def zorder(cx: Column, cy: Column, bits: int = 16) -> Column:
     return out
 
 
+def hilbert_steps() -> list[int]:
+    """For each orientation of the curve (swapped, flipped) and each cell of 4 x 4: its place among the 16, times
+    four, plus the orientation within it; worked out from two halvings of the square."""
+    out = []
+    for state, qx, qy in itertools.product(range(4), range(4), range(4)):
+        swap, flip, d = state >> 1, state & 1, 0
+        for bit in (1, 0):
+            x, y = (qx >> bit & 1) ^ flip, (qy >> bit & 1) ^ flip
+            x, y = (y, x) if swap else (x, y)
+            d = 4 * d + ((3 * x) ^ y)
+            if not y:
+                swap, flip = swap ^ 1, flip ^ x
+        out.append(4 * d + 2 * swap + flip)
+    return out
+
+
 def hilbert(cx: Column, cy: Column, bits: int = 8) -> Column:
-    """Place on a Hilbert curve over 2^bits x 2^bits cells, as one fold over the bits."""
-    start = F.struct(cx.cast("long").alias("x"), cy.cast("long").alias("y"), F.lit(0).cast("long").alias("d"))
-
-    def step(s: Column, b: Column) -> Column:
-        size = F.expr("1L")
-        mask = F.call_function("shiftleft", size, b)
-        rx, ry = (s["x"].bitwiseAND(mask) > 0).cast("long"), (s["y"].bitwiseAND(mask) > 0).cast("long")
-        d = s["d"] + mask * mask * (F.lit(3) * rx).bitwiseXOR(ry)
-        edge = F.lit((1 << bits) - 1).cast("long")
-        flip = (ry == 0) & (rx == 1)
-        x, y = F.when(flip, edge - s["x"]).otherwise(s["x"]), F.when(flip, edge - s["y"]).otherwise(s["y"])
-        return F.struct(F.when(ry == 0, y).otherwise(x).alias("x"), F.when(ry == 0, x).otherwise(y).alias("y"), d.alias("d"))
-
-    return F.aggregate(F.array(*[F.lit(b) for b in range(bits - 1, -1, -1)]), start, step)["d"]
+    """Place on a Hilbert curve over 2^bits x 2^bits cells, by one look at a small table for two bits of each axis."""
+    steps, state, d = F.lit(hilbert_steps()), F.lit(0), F.lit(0).cast("long")
+    x, y = cx.cast("int"), cy.cast("int")
+    for shift in range((bits + 1) // 2 * 2 - 2, -2, -2):
+        cell_no = F.shiftright(x, shift).bitwiseAND(3) * 4 + F.shiftright(y, shift).bitwiseAND(3)
+        seen = F.get(steps, state * 16 + cell_no)
+        state, d = seen.bitwiseAND(3), d * 16 + F.shiftright(seen, 2)
+    return d
 
 
 def tile_xy(x: Column, y: Column, zoom: int) -> tuple[Column, Column]:

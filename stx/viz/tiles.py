@@ -24,6 +24,8 @@ from stx.types import Box, box_columns
 TILE = 256
 #: Levels that one aggregation rolls up, and wanted tiles that are broadcast at most.
 STEPS, HEAVY_ROWS = 3, 200_000
+#: Records of a file of the laid-out data at least; a request reads the row groups that its box meets.
+PART_ROWS = 50_000
 LIMIT = 85.05112877980659
 
 
@@ -233,7 +235,7 @@ def build_tiles(df: DataFrame, zooms: int, folder: str, box: Box, threshold: int
     top = heavy.agg(F.max("z")).first()[0]
     render(df if top is not None else df.limit(0), heavy, top or 0, box, mercator).write.mode("overwrite").parquet(f"{folder}/images")
     laid = unit(df, box, mercator)
-    part = build_partitioner(laid, "rstar", num_parts=max(1, min(4096, laid.count() // max(1, threshold))), dims=("u", "v"))
+    part = build_partitioner(laid, "rstar", num_parts=max(1, min(4096, laid.count() // max(PART_ROWS, threshold))), dims=("u", "v"))
     save_dataset(laid, part, f"{folder}/data")
     return {k: n for k, n in seen.get.items() if n}
 
