@@ -160,3 +160,17 @@ def test_odd_coordinates_stay_in_the_layout(spark):
         for df in (pts, boxes):
             got = P.partition_spatially(df, p).groupBy("fid").count().collect()
             assert kind == "grid" or {r.fid for r in got} == set(range(103)), kind
+
+
+def test_fine_cells_give_each_pair_once(spark, sf, monkeypatch):
+    """Few large cells hold too many pairs to test: finer cells are chosen by cost, and lose and repeat nothing."""
+    big = tuple(Summary(n, WORLD, 1 << 20, n, (1.0, 1.0)) for n in (120_000, 900_000))
+    assert join.fine_grid(big, WORLD, 1)[1] > 8 and join.fine_grid(big, WORLD, 1 << 20) is None
+    a, b = (view(spark, sf, v) for v in ("box_p", "pts_o"))
+    pairs = lambda **k: sorted(tuple(r) for r in join.join_spatial(a, b, **k).select("l_fid", "r_fid").collect())
+    plain = pairs(strategy="nested")
+    near = sorted(tuple(r) for r in join.join_spatial(a, b, "dwithin", distance=1.5, strategy="nested").select("l_fid", "r_fid").collect())
+    monkeypatch.setattr(join, "COPY_TESTS", 0)
+    for local in ("column", "sweep"):
+        assert pairs(strategy="grid", grid=(1, 1), local=local) == plain
+    assert sorted(tuple(r) for r in join.join_spatial(a, b, "dwithin", distance=1.5, strategy="grid", grid=(2, 2)).select("l_fid", "r_fid").collect()) == near
