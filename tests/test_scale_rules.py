@@ -4,7 +4,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from stx.fixtures import diamonds, view
+from stx.fixtures import diamonds, on_diamond, view
 from stx.operators import dataset, join, localindex, zonal
 from stx.operators import partition as P
 from stx.operators import range as R
@@ -162,6 +162,21 @@ def test_odd_coordinates_stay_in_the_layout(spark):
             assert kind == "grid" or {r.fid for r in got} == set(range(103)), kind
 
 
+def test_points_are_refined_in_their_cells(spark, sf):
+    """Points on an edge, where rounding decides, are settled by the caller's rule; no pair repeats a geometry."""
+    zones = diamonds(spark, sf, 400)
+    pts = zones.select("cx", "cy", "r", F.explode(F.array(*[F.lit(k / 64) for k in range(-64, 65)])).alias("s")).select(F.xxhash64("cx", "cy", "s").alias("fid"), (F.col("cx") + F.col("r") * F.col("s")).alias("x"), (F.col("cy") + F.col("r") * (1.0 - F.abs("s")) + 1e-16).alias("y"))
+    want = {r.fid: r.n for r in zones.select("fid", "cx", "cy", "r").crossJoin(pts.select("x", "y")).where(F.abs(F.col("x") - F.col("cx")) + F.abs(F.col("y") - F.col("cy")) <= F.col("r")).groupBy("fid").agg(F.count(F.lit(1)).alias("n")).collect()}
+    left, right = P.build_partitioner(zones, "rstar", num_parts=4), P.build_partitioner(pts, "str", num_parts=3)
+    a, b = P.assign(zones, left), P.assign(pts, right)
+    laid = {"grid": (zones, pts, {"grid": (8, 8)}), "repartition": (a, pts, {"layout_left": P.layout_of(a, left)}), "index": (a, b, {"layout_left": P.layout_of(a, left), "layout_right": P.layout_of(b, right)})}
+    for strategy, (p, q, more) in laid.items():
+        for refine in ("quadsplit", "none"):
+            got = join.join_count(p, q, strategy=strategy, refine=refine, edge=on_diamond, **more)
+            assert {r.l_fid: r.n for r in got.collect()} == want, (strategy, refine)
+    assert "l_geom" not in join.join_spatial(zones, pts, strategy="grid", grid=(8, 8), keep_geom=False).columns
+
+
 def test_fine_cells_give_each_pair_once(spark, sf, monkeypatch):
     """Few large cells hold too many pairs to test: finer cells are chosen by cost, and lose and repeat nothing."""
     big = tuple(Summary(n, WORLD, 1 << 20, n, (1.0, 1.0)) for n in (120_000, 900_000))
