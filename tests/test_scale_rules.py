@@ -189,3 +189,12 @@ def test_fine_cells_give_each_pair_once(spark, sf, monkeypatch):
     for local in ("column", "sweep"):
         assert pairs(strategy="grid", grid=(1, 1), local=local) == plain
     assert sorted(tuple(r) for r in join.join_spatial(a, b, "dwithin", distance=1.5, strategy="grid", grid=(2, 2)).select("l_fid", "r_fid").collect()) == near
+
+
+def test_generators_make_a_record_of_each_row(spark, sf):
+    from stx.fixtures import table
+    import stx.method_queries  # noqa: F401  registers its queries
+    from stx.queries import Q
+
+    for name, rows in (("gen_bit", "orders"), ("gen_boxes", "customer")):
+        assert Q[name](spark, sf).count() == table(spark, sf, rows).count()
