@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from stx.llm import linededup, mixing, nearcopies, pieces, toxicity
+from stx.llm import linededup, mixing, nearcopies, pieces, simhash, toxicity
 from stx.llm.common import table
 from stx.llm.files import new_folder, remove
 
@@ -21,8 +21,8 @@ def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group stays; five-word shingles link at a similarity of 0.8."""
-    return nearcopies.drop_near_copies(docs)
+    """One document of each group stays; fingerprints link as in operator 7, and so do five-word shingles at a similarity of 0.8."""
+    return simhash.keep_one(docs, nearcopies.joined(simhash.near_duplicates(docs), nearcopies.near_copies(docs)), "doc_id", "text")
 
 
 def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -193,6 +193,19 @@ def near_copies(docs: DataFrame, key: str = "doc_id", text: str = "text") -> Dat
     return marked.join(placed, marked["node"] == placed["own"]).select("doc_id", "mark", "component_id", "root")
 
 
+def joined(a: DataFrame, b: DataFrame) -> DataFrame:
+    """(doc_id, mark, component_id, root) of what the links of either of two groupings of the same documents lead to."""
+    own = lambda side, root: F.xxhash64(F.lit(side), root)  # noqa: E731  roots of the two are numbers of their own
+    x = cut(a.select("doc_id", "mark", own("a", F.col("root")).alias("u")).distinct())
+    y = b.select(F.col("doc_id").alias("i"), F.col("mark").alias("m"), own("b", F.col("root")).alias("v")).distinct()
+    both = cut(x.join(y, F.col("doc_id").eqNullSafe(F.col("i")) & (F.col("mark") == F.col("m"))).select("doc_id", "u", "v"))
+    linked = cut(components(both.select("u", "v").distinct(), "u", "v"))
+    rooted = cut(both.join(linked, both["u"] == linked["node"]).groupBy("root").agg(F.min("doc_id").alias("component_id")))
+    roots = linked.join(rooted.select(F.col("root").alias("r"), "component_id"), F.col("root") == F.col("r")).select("node", "component_id", "root")
+    named = a.select("doc_id", "mark", own("a", F.col("root")).alias("u"))
+    return named.join(roots, F.col("u") == F.col("node")).select("doc_id", "mark", "component_id", "root")
+
+
 def drop_near_copies(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """The documents with one of each group: the one of the smallest key."""
     return keep_one(docs, near_copies(docs, key, text), key, text)

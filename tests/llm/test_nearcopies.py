@@ -77,3 +77,11 @@ def test_repeated_rows_fold(spark):
     rows = [(5, a), (5, a), (7, a + " more"), (7, a + " more"), (9, "something else")]
     d = spark.createDataFrame([(i, t, "en", "s", len(t)) for i, t in rows], DOCS).repartition(3)
     assert sorted(r.doc_id for r in corpus_pipeline.near_duplicates(spark, d, "").collect()) == [5, 9]
+
+
+def test_both_groupings_join(spark):
+    """What either grouping links is one group, also through a document that both hold."""
+    one = spark.createDataFrame([(5, 1, 5, 10), (3, 1, 3, 11), (4, 1, 3, 11), (9, 1, 9, 12)], "doc_id long, mark long, component_id long, root long")
+    two = spark.createDataFrame([(5, 1, 4, 11), (3, 1, 3, 10), (4, 1, 4, 11), (9, 1, 9, 13)], "doc_id long, mark long, component_id long, root long")
+    got = nearcopies.joined(one, two)
+    assert {r.doc_id: r.component_id for r in got.collect()} == {3: 3, 4: 3, 5: 3, 9: 9} and got.count() == 4
