@@ -3,11 +3,14 @@
 Each block of rows is lifted by one coordinate that makes all its vectors equally long, so that the
 largest inner product becomes the smallest distance. A Gaussian (2-stable) projection to DIMS
 coordinates follows: the squared projected distance over the squared true distance has a chi-square
-law of DIMS degrees, whatever the data. A kd-tree indexes the projections. Its leaves come one at a
-time in order of projected distance from the query; a leaf's points are verified by the true measure
-where they project within the bound, and a query stops once the next leaf lies so far that, by that
-law, a vector nearer than the k-th best so far would project inside with probability CONFIDENCE.
-Blocks are searched apart and their results merged. `verified` reports how many vectors were.
+law of DIMS degrees, whatever the data. A kd-tree indexes the projections. The leaves nearest to a
+query give it a first bound, and leaves beyond that are not opened; the points of the others are
+verified by the true measure in order of projected distance, some at a time, and the bound is drawn
+again each time. A query stops once the next point lies so far that, by that law, a vector nearer
+than the k-th best so far would project nearer with probability CONFIDENCE. Projected distances are
+reckoned for a batch of queries at once, products for a query's points at once, so that a pair costs
+little more than its arithmetic. Blocks are searched apart and their results merged. `verified`
+reports how many vectors were.
 
 Vectors are indexed all; nothing is sampled. The final scores are summed again in a fixed order, so
 that equal vectors get equal scores wherever they lie.
@@ -29,7 +32,9 @@ from pyspark.sql import functions as F
 
 from stx.llm.blocks import best, meet, ranked, usable
 
-DIMS, LEAF, BATCH, CONFIDENCE, SEED = 16, 64, 512, 0.95, 5
+DIMS, LEAF, BATCH, CONFIDENCE, SEED = 16, 64, 64, 0.95, 5
+#: Leaves that a query takes whole for its first bound, and the points nearest in projection that it verifies next.
+FIRST, SOME = 2, 512
 
 
 def chi_square(x: float, degrees: int) -> float:
@@ -86,7 +91,9 @@ class Block:
         self.gauss = np.random.default_rng(seed).standard_normal((x.shape[1] + 1, dims))
         points = x @ self.gauss[:-1] + lift[:, None] * self.gauss[-1]
         order, self.runs, self.low, self.high = kd_leaves(points)
-        self.x, self.points = x[order], points[order]
+        self.x, self.points, self.room = x[order], points[order], np.empty_like(x)
+        self.leaf = np.repeat(np.arange(len(self.runs)), [b - a for a, b in self.runs])
+        self.reach = np.einsum("ij,ij->i", self.points, self.points)
         place = np.empty(len(order), np.int64)
         place[order] = np.arange(len(order))
         member = place[member]
@@ -96,6 +103,11 @@ class Block:
         self.sorted_ids, self.vector_of = self.ids[self.by_id], member[by][self.by_id]
         self.one_id = np.minimum.reduceat(self.ids, self.edge[:-1]) == np.maximum.reduceat(self.ids, self.edge[:-1])
 
+    def away(self, y: np.ndarray) -> np.ndarray:
+        """Squared distances of projected queries to the boxes of the leaves."""
+        gap = np.maximum(np.maximum(self.low[None] - y[:, None], y[:, None] - self.high[None]), 0)
+        return np.einsum("ijk,ijk->ij", gap, gap)
+
     def others(self, own: np.ndarray) -> np.ndarray:
         """Which vectors a query may find: those that a row of another id has."""
         out = np.ones((len(own), len(self.x)), bool)
@@ -106,40 +118,49 @@ class Block:
         return out
 
 
-def verify(block: Block, q: np.ndarray, own: np.ndarray, k: int, limit: float) -> tuple[np.ndarray, np.ndarray]:
-    """Products of queries with the vectors that were verified, -inf elsewhere, and each query's k-th best.
+def verify(block: Block, near: np.ndarray, y: np.ndarray, q: np.ndarray, own: np.ndarray, k: int, limit: float) -> list[tuple[np.ndarray, np.ndarray, float]]:
+    """For each query the vectors that were verified, their products and the k-th best of these (-inf if fewer).
 
-    Leaves come in the order in which a descent by projected distance reaches them, one at a time for
-    each query; of a leaf only points within the bound are verified, and the bound is drawn again.
+    The leaves nearest in projection come first and give a bound, which shuts leaves out by their
+    boxes. Projected distances to the points of the rest are one product of matrices. A query takes
+    its points in their order, a few and then more at a time, and the bound is drawn again each time.
     """
-    y = q @ block.gauss[:-1]
-    away = np.maximum(np.maximum(block.low[None] - y[:, None], y[:, None] - block.high[None]), 0)
-    near = np.einsum("ijk,ijk->ij", away, away)
-    turn = np.argsort(near, axis=1, kind="stable")
-    norm = np.einsum("ij,ij->i", q, q) + block.top
-    scores, allowed = np.full((len(q), len(block.x)), -np.inf), block.others(own)
-    top, bound, live = np.full((len(q), k), -np.inf), np.full(len(q), np.inf), np.arange(len(q))
-    for step in range(len(block.runs)):
-        leaf = turn[live, step]
-        live = live[on := near[live, leaf] <= limit * bound[live]]
-        if not len(live):
-            break
-        order = np.argsort(leaf[on], kind="stable")
-        live, leaf = live[order], leaf[on][order]
-        edges = np.flatnonzero(np.concatenate(([True], leaf[1:] != leaf[:-1], [True])))
-        fresh = np.full((len(live), LEAF), -np.inf)
-        for s, e in zip(edges[:-1].tolist(), edges[1:].tolist()):
-            a, b = block.runs[leaf[s]]
-            who = live[s:e]
-            gap = y[who, None] - block.points[None, a:b]
-            close = (np.einsum("ijk,ijk->ij", gap, gap) <= limit * bound[who, None]) & allowed[who, a:b]
-            i, j = np.nonzero(close)
-            product = np.einsum("ij,ij->i", q[who[i]], block.x[a + j])
-            fresh[s + i, j] = product
-            scores[who[i], a + j] = product
-        top[live] = np.partition(np.concatenate((top[live], fresh), axis=1), LEAF, axis=1)[:, LEAF:]
-        bound[live] = np.maximum(norm[live] - 2 * top[live].min(axis=1), 0)
-    return scores, top.min(axis=1)
+    allowed = block.others(own)
+    norm, reach = np.einsum("ij,ij->i", q, q) + block.top, np.einsum("ij,ij->i", y, y)
+    fuzz = 1e-12 * (reach + block.reach.max())  # what rounding adds to projected distances
+    first = np.zeros(near.shape, bool)
+    np.put_along_axis(first, np.argsort(near, axis=1, kind="stable")[:, :FIRST], True, axis=1)
+    met: list[tuple[list, list]] = [([], []) for _ in q]
+    top, bound = [np.empty(0)] * len(q), np.full(len(q), np.inf)
+
+    def take(i: int, points: np.ndarray) -> None:
+        product = block.x.take(points, axis=0, out=block.room[: len(points)], mode="clip") @ q[i]
+        met[i][0].append(points)
+        met[i][1].append(product)
+        best = np.concatenate((top[i], product))
+        top[i] = np.partition(best, len(best) - k)[len(best) - k :] if len(best) > k else best
+        if len(top[i]) == k:
+            bound[i] = max(norm[i] - 2 * top[i].min(), 0)
+
+    for i in range(len(q)):
+        take(i, np.flatnonzero(first[i, block.leaf] & allowed[i]))
+    ahead = np.flatnonzero((~first & ~(near > (limit * bound + fuzz)[:, None])).any(axis=0)[block.leaf])
+    gap = y @ block.points[ahead].T
+    gap *= -2
+    gap += reach[:, None]
+    gap += block.reach[ahead]
+    close = ~(gap > (limit * bound + fuzz)[:, None]) & allowed[:, ahead] & ~first[:, block.leaf[ahead]]
+    for i in range(len(q)):
+        left = np.flatnonzero(close[i])
+        away, some = gap[i, left], SOME
+        while len(left) > some:
+            turn = np.argpartition(away, some)
+            take(i, ahead[left[turn[:some]]])
+            left, away = left[turn[some:]], away[turn[some:]]
+            on = ~(away > limit * bound[i] + fuzz[i])
+            left, away, some = left[on], away[on], 4 * some
+        take(i, ahead[left])
+    return [(np.concatenate(a), np.concatenate(b), t.min() if len(t) == k else -np.inf) for (a, b), t in zip(met, top)]
 
 
 def searcher(k: int, dims: int = DIMS, confidence: float = CONFIDENCE, seed: int = SEED):
@@ -147,27 +168,27 @@ def searcher(k: int, dims: int = DIMS, confidence: float = CONFIDENCE, seed: int
 
     def search(ids, vectors, query_ids, queries):
         block = Block(ids, vectors, dims, seed)
+        whole = queries.astype(np.float64)
+        projected = whole @ block.gauss[:-1]
+        home = np.concatenate([block.away(projected[at : at + BATCH]).argmin(axis=1) for at in range(0, len(whole), BATCH)])
+        turn = np.argsort(home, kind="stable")  # queries of one leaf go together, so that a batch opens fewer leaves
         out: list[list[np.ndarray]] = [[], [], [], []]
-        for at in range(0, len(queries), BATCH):
-            q, own = queries[at : at + BATCH].astype(np.float64), query_ids[at : at + BATCH]
-            scores, kth = verify(block, q, own, k, limit)
+        for at in range(0, len(turn), BATCH):
+            batch = turn[at : at + BATCH]
+            q, y, own = whole[batch], projected[batch], query_ids[batch]
             slack = 1e-12 * (1 + np.sqrt(np.einsum("ij,ij->i", q, q)) * np.sqrt(block.top))
-            for i in range(len(q)):
-                met = scores[i] > -np.inf
-                found = np.flatnonzero(met & (scores[i] >= kth[i] - slack[i]))
+            for i, (met, product, kth) in enumerate(verify(block, block.away(y), y, q, own, k, limit)):
+                found = met[product >= kth - slack[i]]
                 exact = (block.x[found] * q[i]).sum(axis=1)
-                rows, value = [], []
-                for v, s in zip(found.tolist(), exact.tolist()):
-                    mine = block.ids[block.edge[v] : block.edge[v + 1]]
-                    mine = mine[mine != own[i]][:k]  # in order of id: no more of one vector can be among the k
-                    rows.append(mine)
-                    value.append(np.full(len(mine), s))
-                rows, value = np.concatenate([*rows, ids[:0]]), np.concatenate([*value, exact[:0]])
+                many = block.edge[found + 1] - block.edge[found]
+                rows = block.ids[np.repeat(block.edge[found] - np.cumsum(many) + many, many) + np.arange(many.sum())]
+                value, other = np.repeat(exact, many), rows != own[i]
+                rows, value = rows[other], value[other]
                 took = best(rows, value, k)
-                out[0].append(np.full(len(took), at + i))
+                out[0].append(np.full(len(took), batch[i]))
                 out[1].append(rows[took])
                 out[2].append(value[took])
-                out[3].append(np.where(np.arange(len(took)) == 0, int(met.sum()), 0))
+                out[3].append(np.where(np.arange(len(took)) == 0, len(met), 0))
         return [np.concatenate(c) for c in out]
 
     return search
