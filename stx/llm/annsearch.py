@@ -3,8 +3,8 @@
 Each block of rows is lifted by one coordinate that makes all its vectors equally long, so that the
 largest inner product becomes the smallest distance. A Gaussian (2-stable) projection to DIMS
 coordinates follows: the squared projected distance over the squared true distance has a chi-square
-law of DIMS degrees, whatever the data. A kd-tree indexes the projections. The leaves nearest to a
-query give it a first bound, and leaves beyond that are not opened; the points of the others are
+law of DIMS degrees, whatever the data. A kd-tree indexes the projections. The leaf nearest to a
+query gives it a first bound, and leaves beyond that are not opened; the points of the others are
 verified by the true measure in order of projected distance, some at a time, and the bound is drawn
 again each time. A query stops once the next point lies so far that, by that law, a vector nearer
 than the k-th best so far would project nearer with probability CONFIDENCE. Projected distances are
@@ -33,8 +33,8 @@ from pyspark.sql import functions as F
 from stx.llm.blocks import best, meet, ranked, usable
 
 DIMS, LEAF, BATCH, CONFIDENCE, SEED = 16, 64, 64, 0.95, 5
-#: Leaves that a query takes whole for its first bound, and the points nearest in projection that it verifies next.
-FIRST, SOME = 2, 512
+#: Points nearest in projection that a query verifies after its own leaf; the next steps are four times as many each.
+SOME = 128
 
 
 def chi_square(x: float, degrees: int) -> float:
@@ -121,15 +121,13 @@ class Block:
 def verify(block: Block, near: np.ndarray, y: np.ndarray, q: np.ndarray, own: np.ndarray, k: int, limit: float) -> list[tuple[np.ndarray, np.ndarray, float]]:
     """For each query the vectors that were verified, their products and the k-th best of these (-inf if fewer).
 
-    The leaves nearest in projection come first and give a bound, which shuts leaves out by their
+    The leaf nearest in projection comes first and gives a bound, which shuts leaves out by their
     boxes. Projected distances to the points of the rest are one product of matrices. A query takes
     its points in their order, a few and then more at a time, and the bound is drawn again each time.
     """
     allowed = block.others(own)
     norm, reach = np.einsum("ij,ij->i", q, q) + block.top, np.einsum("ij,ij->i", y, y)
     fuzz = 1e-12 * (reach + block.reach.max())  # what rounding adds to projected distances
-    first = np.zeros(near.shape, bool)
-    np.put_along_axis(first, np.argsort(near, axis=1, kind="stable")[:, :FIRST], True, axis=1)
     met: list[tuple[list, list]] = [([], []) for _ in q]
     top, bound = [np.empty(0)] * len(q), np.full(len(q), np.inf)
 
@@ -142,14 +140,16 @@ def verify(block: Block, near: np.ndarray, y: np.ndarray, q: np.ndarray, own: np
         if len(top[i]) == k:
             bound[i] = max(norm[i] - 2 * top[i].min(), 0)
 
-    for i in range(len(q)):
-        take(i, np.flatnonzero(first[i, block.leaf] & allowed[i]))
-    ahead = np.flatnonzero((~first & ~(near > (limit * bound + fuzz)[:, None])).any(axis=0)[block.leaf])
+    for i, leaf in enumerate(near.argmin(axis=1).tolist()):
+        a, b = block.runs[leaf]
+        take(i, a + np.flatnonzero(allowed[i, a:b]))
+        allowed[i, a:b] = False
+    ahead = np.flatnonzero((~(near > (limit * bound + fuzz)[:, None])).any(axis=0)[block.leaf])
     gap = y @ block.points[ahead].T
     gap *= -2
     gap += reach[:, None]
     gap += block.reach[ahead]
-    close = ~(gap > (limit * bound + fuzz)[:, None]) & allowed[:, ahead] & ~first[:, block.leaf[ahead]]
+    close = ~(gap > (limit * bound + fuzz)[:, None]) & allowed[:, ahead]
     for i in range(len(q)):
         left = np.flatnonzero(close[i])
         away, some = gap[i, left], SOME

@@ -50,14 +50,14 @@ def test_copies_of_a_query_are_found(apart, size):
     assert len(set(found.tolist()) & set(want.tolist())) >= 18 and seen.sum() < 2000
 
 
-@pytest.mark.parametrize("first,some,batch", [(1, 3, 1), (2, 64, 7), (500, 10_000, 64)])
-def test_any_steps_find_the_same(monkeypatch, first, some, batch):
-    """With a limit that verifies whatever could count, neither the first leaves nor the steps nor the batches change a result."""
+@pytest.mark.parametrize("some,batch", [(3, 1), (64, 7), (10_000, 64)])
+def test_any_steps_find_the_same(monkeypatch, some, batch):
+    """With a limit that verifies whatever could count, neither the steps nor the batches change a result."""
     r = np.random.default_rng(3)
     x = r.integers(-3, 4, (900, 5)) / 2
     x = x[(x != 0).any(axis=1)]
     ids = r.integers(0, 500, len(x))
-    for name, value in (("FIRST", first), ("SOME", some), ("BATCH", batch)):
+    for name, value in (("SOME", some), ("BATCH", batch)):
         monkeypatch.setattr(annsearch, name, value)
     q, found, scores, _ = annsearch.searcher(6, confidence=1 - 1e-12)(ids, x, ids[:50], x[:50])
     for i in range(50):
@@ -65,3 +65,16 @@ def test_any_steps_find_the_same(monkeypatch, first, some, batch):
         other = np.flatnonzero(ids != ids[i])
         turn = other[np.lexsort((ids[other], -s[other]))][:6]
         assert found[q == i].tolist() == ids[turn].tolist() and scores[q == i].tolist() == s[turn].tolist()
+
+
+def test_tight_clusters_leave_most_unverified():
+    """Every row asks for more than its leaf surely holds; a twentieth of the vectors is verified, and all neighbours are found."""
+    r = np.random.default_rng(3)
+    x = np.repeat(r.standard_normal((40, 32)) * 10, 100, axis=0) + r.standard_normal((4000, 32)) * 0.1
+    ids = np.arange(4000)
+    q, found, _, seen = annsearch.searcher(20)(ids, x, ids, x)
+    s = x @ x.T
+    np.fill_diagonal(s, -np.inf)
+    want = np.argsort(-s, axis=1, kind="stable")[:, :20]
+    assert (found[np.argsort(q, kind="stable")].reshape(4000, 20)[:, :, None] == want[:, None]).any(axis=2).mean() >= 0.99
+    assert seen.sum() <= 0.055 * 4000 * 4000
